@@ -11,99 +11,104 @@ from pyspark.sql import functions as F
 
 from ..operators.components import connected
 from ..session import cut, discard
-from .exact_dedup import WHITESPACE_RUN
 
-_LEADERS = 6
+_FIRST_LEADERS = 6
+_MORE_LEADERS = 64
 
 
-def _multipliers(seed: int) -> tuple[int, int]:
-    """Two odd 31-bit numbers from a splitmix step: products with 31-bit hashes stay within 63 bits."""
-    z = (seed + 1) * 0x9E3779B97F4A7C15 & (1 << 64) - 1
-    z = (z ^ z >> 30) * 0xBF58476D1CE4E5B9 & (1 << 64) - 1
-    z = (z ^ z >> 27) * 0x94D049BB133111EB & (1 << 64) - 1
-    return z >> 33 | 1, z & (1 << 31) - 1 | 1
+def line_words(line: Column) -> Column:
+    """The runs without spaces of a line in lower case."""
+    return F.filter(F.split(F.lower(line), " "), lambda w: w != "")
 
 
-def clean_line(line: Column) -> Column:
-    return F.trim(F.regexp_replace(F.lower(line), WHITESPACE_RUN, " "))
+def shingle_hashes(words: Column, tail: int) -> Column:
+    """The distinct hashes, sorted, of the character shingles that run from a word's first character to the
+    ``tail``-th of the next word. Hashes are odd numbers."""
+    return F.sort_array(
+        F.array_distinct(F.transform(words, lambda w, i: F.xxhash64(w, F.substring(F.get(words, i + 1), 1, tail)).bitwiseOR(F.lit(1).cast("long"))))
+    )
+
+
+def _thresholds(bands: int) -> list[int]:
+    """Even numbers that part the 64-bit numbers, seen as a ring, into equal arcs."""
+    arc = (1 << 64) // bands
+    return [(-(1 << 63) + arc // 2 + k * arc) & ~1 for k in range(bands)]
+
+
+def band_keys(hashes: Column, bands: int, rows: int) -> Column:
+    """One key per band: MinHash on a ring. The band's rows are the first ``rows`` hashes from its threshold on.
+
+    The first hash of two sets' union after a threshold is a random one of it, so it is in both sets with
+    the probability of their Jaccard similarity; the next ones likewise. One sort gives all bands.
+    """
+    marks = _thresholds(bands)
+    merged = F.sort_array(F.concat(hashes, F.array(*[F.lit(t).cast("long") for t in marks])))
+
+    def keys(ring: Column, places: Column) -> Column:
+        return F.array(
+            *[F.xxhash64(F.lit(k), F.slice(ring, (F.array_position(places, F.lit(t).cast("long")) - k).cast("int"), F.lit(rows))) for k, t in enumerate(marks)]
+        )
+
+    ring = F.concat(hashes, F.slice(hashes, 1, rows))
+    return F.element_at(F.flatten(F.transform(F.array(ring), lambda r: F.transform(F.array(merged), lambda m: keys(r, m)))), 1)
+
+
+def jaccard(a: Column, b: Column) -> Column:
+    both = F.transform(F.array(F.size(F.array_intersect(a, b))), lambda n: n / (F.size(a) + F.size(b) - n))
+    return F.element_at(both, 1)
 
 
 def lines_of(docs: DataFrame, id_col: str, text_col: str, least_chars: int) -> DataFrame:
-    """(doc_id, line_no, line): the normalised lines of ``least_chars`` or more; the others aren't compared."""
+    """(doc_id, line_no, line_id, words): the lines of ``least_chars`` or more; the others aren't compared."""
     return (
         docs.select(F.col(id_col).cast("long").alias("doc_id"), F.posexplode(F.split(F.coalesce(F.col(text_col), F.lit("")), "\n")).alias("line_no", "raw"))
         .where(F.length("raw") >= least_chars)
-        .select("doc_id", "line_no", clean_line(F.col("raw")).alias("line"))
-        .where(F.length("line") >= least_chars)
+        .select("doc_id", "line_no", line_id(F.col("raw")).alias("line_id"), line_words(F.col("raw")).alias("words"))
+        .where(F.size("words") > 0)
     )
 
 
-def shingles(line: Column, width: int) -> Column:
-    """The distinct runs of ``width`` characters, by one pass of a look-ahead; a shorter line is its own only run."""
-    runs = F.array_distinct(F.regexp_extract_all(line, F.lit(rf"(?s)(?=(.{{{width}}}))"), F.lit(1)))
-    return F.when(F.length(line) < width, F.array(line)).otherwise(runs)
-
-
-def jaccard(a: Column, b: Column) -> Column:
-    both = F.size(F.array_intersect(a, b))
-    return both / (F.size(a) + F.size(b) - both)
+def line_id(line: Column) -> Column:
+    """Lines that are equal in lower case are one line, by 64 bits; those equal but for spaces have similarity 1."""
+    return F.xxhash64(F.lower(line))
 
 
 def _place() -> Column:
     return F.struct(F.col("doc_id").isNull().alias("last"), F.col("doc_id"), F.col("line_no"))
 
 
-def signatures(lines: DataFrame, minima: int, width: int) -> DataFrame:
-    """(line_id, first, final, m0, m1, ...): one row per distinct line with its first and last place and its minima.
-
-    The signature samples the character shingles that begin at a word, each ``width`` characters long at most:
-    they are chosen by content, so equal stretches of two lines give equal samples. Minima are taken by an
-    aggregation that collapses the exploded shingles of a line, and all its copies, in the task that reads them.
-    """
-    starts = F.regexp_extract_all("line", F.lit(rf"(?<![^ ])(?=([^ ].{{0,{width - 1}}}))"), F.lit(1))
-    h = lines.select("doc_id", "line_no", F.xxhash64("line").alias("line_id"), F.explode(starts).alias("shingle")).select(
-        "doc_id", "line_no", "line_id", F.xxhash64("shingle").alias("h")
-    )
-    high, low = F.shiftrightunsigned("h", 33), F.col("h").bitwiseAND(F.lit((1 << 31) - 1).cast("long"))
-    h = h.select("doc_id", "line_no", "line_id", high.alias("high"), low.alias("low"))
-    mixed = []
-    for k in range(minima):
-        a, b = _multipliers(k)
-        mixed.append(F.shiftrightunsigned(F.col("high") * F.lit(a).cast("long") + F.col("low") * F.lit(b).cast("long"), 24).bitwiseAND(F.lit((1 << 31) - 1).cast("long")))
-    return h.groupBy("line_id").agg(
-        F.min(_place()).alias("first"), F.max(_place()).alias("final"), *[F.min(m).alias(f"m{k}") for k, m in enumerate(mixed)]
-    )
+def _shingles_of(docs: DataFrame, needed: DataFrame, places: DataFrame, id_col: str, text_col: str, tail: int) -> DataFrame:
+    """(line_id, hashes) of the needed lines, read again from the one place where each comes first."""
+    firsts = places.join(needed, "line_id", "left_semi").groupBy("line_id").agg(F.min(_place()).alias("at"))
+    by_doc = firsts.groupBy(F.col("at.doc_id").alias("__id")).agg(F.collect_list(F.struct(F.col("at.line_no").alias("line_no"), "line_id")).alias("__wanted"))
+    found = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.split(F.col(text_col), "\n").alias("raw")).join(by_doc, F.col("doc_id").eqNullSafe(F.col("__id")))
+    # Only the wanted lines leave the row; a repeated doc_id with another text fails the comparison of ids.
+    wanted = found.select(F.explode(F.transform("__wanted", lambda x: F.struct(x["line_id"].alias("line_id"), F.get("raw", x["line_no"]).alias("line")))).alias("x"))
+    same = wanted.where(F.col("x.line_id") == line_id(F.col("x.line")))
+    return same.select("x.line_id", shingle_hashes(line_words(F.col("x.line")), tail).alias("hashes")).dropDuplicates(["line_id"])
 
 
-def verified_links(lines: DataFrame, buckets: DataFrame, threshold: float, width: int) -> DataFrame:
+def verified_links(buckets: DataFrame, hashes: DataFrame, threshold: float) -> DataFrame:
     """(src, dst): pairs of lines of one bucket with an exact Jaccard similarity of ``threshold`` or more.
 
-    In rounds: the lines of a bucket are compared with its few smallest unplaced lines (its leaders, found by
-    a rank limit that works before the exchange). A line linked to a leader is placed: it leads no further
+    In rounds: the lines of a bucket are compared with its smallest unplaced lines (its leaders, found by a
+    rank limit that works before the exchange). A line linked to a leader is placed: it leads no further
     round, but later leaders are still compared with it. A bucket ends when all its lines are placed or have
     led. So a bucket of a few lines has all its pairs compared, and one of many near copies a few per line.
     """
-    needed = buckets.select("line_id").distinct()
-    texts = cut(
-        lines.select(F.xxhash64("line").alias("line_id"), "line").join(needed, "line_id", "left_semi").groupBy("line_id").agg(F.min("line").alias("line")),
-        "line-texts",
-    )
+    a = hashes.select(F.col("line_id").alias("src"), F.col("hashes").alias("a"))
+    b = hashes.select(F.col("line_id").alias("dst"), F.col("hashes").alias("b"))
     state = buckets.select("bucket", "line_id", F.lit(False).alias("placed"))
-    found = None
+    found, limit = None, _FIRST_LEADERS
     while True:
         rank = F.row_number().over(Window.partitionBy("bucket").orderBy("line_id"))
-        leaders = state.where("not placed").select("bucket", "line_id", rank.alias("rank")).where(F.col("rank") <= _LEADERS)
+        leaders = state.where("not placed").select("bucket", "line_id", rank.alias("rank")).where(F.col("rank") <= limit)
         leaders = cut(leaders.select("bucket", F.col("line_id").alias("leader")), "line-leaders")
         if leaders.isEmpty():
             break
-        met = cut(
-            state.join(leaders, "bucket").where("line_id <> leader").select("bucket", "line_id", "leader"),
-            "line-meetings",
-        )
+        met = cut(state.join(leaders, "bucket").where("line_id <> leader").select("bucket", "line_id", "leader"), "line-meetings")
         pairs = met.select(F.greatest("line_id", "leader").alias("src"), F.least("line_id", "leader").alias("dst")).distinct()
-        a = texts.select(F.col("line_id").alias("src"), F.col("line").alias("a"))
-        b = texts.select(F.col("line_id").alias("dst"), F.col("line").alias("b"))
-        alike = pairs.join(a, "src").join(b, "dst").where(jaccard(shingles(F.col("a"), width), shingles(F.col("b"), width)) >= threshold)
+        alike = pairs.join(a, "src").join(b, "dst").withColumn("s", jaccard(F.col("a"), F.col("b"))).where(F.col("s") >= threshold)
         alike = cut(alike.select("src", "dst"), "line-links")
         found = alike if found is None else found.unionByName(alike)
         placed = (
@@ -120,7 +125,11 @@ def verified_links(lines: DataFrame, buckets: DataFrame, threshold: float, width
             .join(placed, ["bucket", "line_id"], "left")
             .select("bucket", "line_id", (F.col("placed") | F.coalesce("now", F.lit(False))).alias("placed"))
         )
-        state = cut(following, "line-state")
+        # Buckets without an unplaced line are done.
+        following = cut(following, "line-state")
+        open_ = following.where("not placed").select("bucket").distinct()
+        state = following.join(open_, "bucket", "left_semi")
+        limit = _MORE_LEADERS
         discard(met)
         discard(leaders)
     return found if found is not None else buckets.sparkSession.createDataFrame([], "src long, dst long")
@@ -131,41 +140,37 @@ def removed_lines(
     id_col: str = "doc_id",
     text_col: str = "text",
     threshold: float = 0.8,
-    bands: int = 7,
+    bands: int = 5,
     rows: int = 3,
-    width: int = 12,
-    jaccard_width: int = 5,
+    tail: int = 4,
     least_chars: int = 24,
 ) -> DataFrame:
     """(doc_id, line_no): the places of lines that go, one line of each component staying where it comes first.
 
-    Lines (lower case, white space runs as one space, trimmed) of ``least_chars`` or more are linked when the
-    Jaccard similarity of their ``jaccard_width``-character shingles is ``threshold`` or more and one of
-    ``bands`` bands of ``rows`` minima agrees; components of the links keep the line with the smallest
-    (doc_id, line number). Identical lines are one line throughout. Shorter lines never go. Null and empty
-    texts have no lines to compare; null doc_ids come last; rows that repeat a doc_id are one document. An
-    empty table gives an empty result. Long texts are read as lines, never cut.
+    Lines of ``least_chars`` or more are linked when the Jaccard similarity of their character shingles (from
+    the start of each word to the ``tail``-th character of the next, lower case) is ``threshold`` or more and
+    one of ``bands`` bands of ``rows`` MinHash values agrees; components of the links keep the line with the
+    smallest (doc_id, line number). Lines that are equal in lower case are one line throughout. Shorter lines never go.
+    Null and empty texts have no lines to compare; null doc_ids come last; rows that repeat a doc_id are one
+    document. An empty table gives an empty result. Long texts are read as lines, never cut.
     """
-    lines = lines_of(docs, id_col, text_col, least_chars)
-    sig = cut(signatures(lines, bands * rows, width), "line-signatures")
-    keys = [F.xxhash64(F.lit(b), *[F.col(f"m{b * rows + r}") for r in range(rows)]) for b in range(bands)]
-    banded = sig.select("line_id", F.explode(F.array(*keys)).alias("bucket"))
+    words = lines_of(docs, id_col, text_col, least_chars)
+    keyed = words.select("doc_id", "line_no", "line_id", shingle_hashes(F.col("words"), tail).alias("hashes"))
+    places = cut(keyed.select("doc_id", "line_no", "line_id", band_keys(F.col("hashes"), bands, rows).alias("keys")), "line-places")
+    banded = places.select("line_id", F.explode("keys").alias("bucket"))
     shared = banded.groupBy("bucket").agg(F.min("line_id").alias("lo"), F.max("line_id").alias("hi")).where("lo <> hi").select("bucket")
-    buckets = cut(banded.join(shared, "bucket", "left_semi").select("bucket", "line_id"), "line-buckets")
-    links = cut(verified_links(lines, buckets, threshold, jaccard_width), "line-links")
+    buckets = cut(banded.join(shared, "bucket", "left_semi").select("bucket", "line_id").distinct(), "line-buckets")
+    needed = buckets.select("line_id").distinct()
+    hashes = cut(_shingles_of(docs, needed, places, id_col, text_col, tail), "line-hashes")
+    links = cut(verified_links(buckets, hashes, threshold), "line-links")
     classes = connected(links, node="line_id")
-    placed = sig.join(classes, "line_id", "left").select(
-        "line_id", "first", (F.col("first") != F.col("final")).alias("repeated"), F.col("component_id").isNotNull().alias("linked"), F.coalesce("component_id", "line_id").alias("class")
-    )
-    placed = cut(placed.where("repeated or linked"), "line-classes")
-    stays = placed.groupBy("class").agg(F.min("first").alias("stay"))
-    verdicts = cut(placed.join(stays, "class").select("line_id", "stay"), "line-verdicts")
-    return (
-        lines.select("doc_id", "line_no", F.xxhash64("line").alias("line_id"))
-        .join(verdicts, "line_id")
-        .where(_place() != F.col("stay"))
-        .select("doc_id", "line_no")
+    repeated = places.groupBy("line_id").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("line_id")
+    classed = cut(
+        repeated.join(classes, "line_id", "full_outer").select("line_id", F.coalesce("component_id", "line_id").alias("class")), "line-classes"
     )
+    candidates = cut(places.select("doc_id", "line_no", "line_id").join(classed, "line_id").select("doc_id", "line_no", "class"), "line-candidates")
+    stays = cut(candidates.groupBy("class").agg(F.min(_place()).alias("stay")), "line-stays")
+    return candidates.join(stays, "class").where(_place() != F.col("stay")).select("doc_id", "line_no")
 
 
 def decisions(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **params) -> DataFrame:
