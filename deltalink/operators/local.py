@@ -288,8 +288,8 @@ class Greedy:
 
     Under the penalty ('cc') the decision rules need sums of weights between a node and a cluster only; under
     the index ('db') each proposal is judged by its value. ``ops`` is the order in which operations are tried,
-    or a part of them. Zero-gain moves are made only with ``allow_ties``, and then no node moves twice between
-    the same two clusters in one examination.
+    or a part of them. Zero-gain moves are made only with ``allow_ties``, and each node makes one such move
+    at most, so a run always ends.
     """
 
     def __init__(self, g: Graph, label: dict, objective: str = "cc", ops=("merge", "split", "move"), allow_ties: bool = False, rule: str = "corr", alpha: float = 0.2, beta: float = 0.1):
@@ -301,6 +301,7 @@ class Greedy:
         for c in clusters_of({v: label[v] for v in g.nodes}):
             self._make(set(c))
         self.queue: deque[int] = deque()
+        self.tied: set = set()  # nodes that made their one zero-gain move
         self.work = Work()
 
     def _make(self, nodes: set) -> int:
@@ -408,7 +409,7 @@ class Greedy:
         for other in self._by_name(self.linked(c)):
             self.work.moves_examined += 1
             moved = []
-            while (step := self._best_move(c, other, moved)) is not None:
+            while (step := self._best_move(c, other)) is not None:
                 v, a, b = step
                 self.members[a].discard(v)
                 self.members[b].add(v)
@@ -425,13 +426,11 @@ class Greedy:
                 return True
         return False
 
-    def _best_move(self, c: int, other: int, moved: list):
+    def _best_move(self, c: int, other: int):
         now = None if self.objective == "cc" else self._value({})
         for a, b, ties in ((c, other, self.ties), (other, c, False)):
             best = None
             for v in sorted(self.members[a]):
-                if ties and v in moved:
-                    continue
                 toward = self.to(v, b)
                 if not toward:
                     continue
@@ -441,7 +440,10 @@ class Greedy:
                     cost = self._value({v: b}) - now + 1e-12
                 if best is None or cost < best[0]:
                     best = (cost, v)
-            if best and (best[0] < 0 or ties and best[0] == 0):
+            if best and best[0] < 0:
+                return best[1], a, b
+            if best and ties and best[0] == 0 and best[1] not in self.tied:
+                self.tied.add(best[1])
                 return best[1], a, b
         return None
 

@@ -306,8 +306,8 @@ ORACLES = {
             cells.o AS old_cluster, cells.w AS new_cluster, cells.n AS n
           FROM cells LEFT JOIN o_ ON o_.o = cells.o LEFT JOIN w_ ON w_.w = cells.w)
         SELECT kind, old_cluster, new_cluster, n FROM k WHERE kind IS NOT NULL""",
-    "as_of_price": """WITH once AS (SELECT o_custkey AS k, o_orderdate AS at, max(o_orderkey) AS o_orderkey FROM orders GROUP BY 1, 2)
-        SELECT event_id, (SELECT arg_max(o_orderkey, at) FROM once WHERE k = user_id AND at <= ts - INTERVAL 24 YEARS) AS as_of_o_orderkey FROM events""",
+    "as_of_price": """WITH once AS (SELECT o_custkey AS k, o_orderdate AS t, max(o_orderkey) AS o_orderkey FROM orders GROUP BY 1, 2)
+        SELECT event_id, (SELECT arg_max(o_orderkey, t) FROM once WHERE k = user_id AND t <= ts - INTERVAL 24 YEARS) AS as_of_o_orderkey FROM events""",
     "band_join": "SELECT a.c_custkey AS src, b.c_custkey AS dst FROM customer a JOIN customer b ON a.c_custkey < b.c_custkey AND abs(a.c_acctbal - b.c_acctbal) <= 0.5",
     "alive_listings": """WITH s AS (SELECT o_custkey * 10 + CAST(substr(o_orderpriority, 1, 1) AS BIGINT) AS r, (year(o_orderdate) - 1995) * 12 + month(o_orderdate) - 1 AS a FROM orders)
         SELECT m.a AS month, count(DISTINCT r) AS alive FROM (SELECT DISTINCT a FROM s) m JOIN s ON s.a <= m.a AND m.a < s.a + 24 GROUP BY m.a""",
@@ -316,7 +316,7 @@ ORACLES = {
     "stream_bursts": """WITH g AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 2 HOURS THEN 0 ELSE 1 END AS new_ FROM events),
         s AS (SELECT user_id, ts, sum(new_) OVER (PARTITION BY user_id ORDER BY ts) AS k FROM g)
         SELECT user_id, min(ts) AS start, count(*) AS n FROM s GROUP BY user_id, k""",
-    "rollup_report": f"WITH {_EVENT_OPS} SELECT day, op, count(*) AS n, count(DISTINCT user_id) AS users FROM (SELECT CAST(ts AS DATE) AS day, op, user_id FROM judged) GROUP BY ROLLUP (day, op)",
+    "rollup_report": f"WITH {_EVENT_OPS} SELECT day, op, count(*) AS n, count(DISTINCT user_id) AS users FROM (SELECT strftime(ts, '%Y-%m-%d') AS day, op, user_id FROM judged) GROUP BY ROLLUP (day, op)",
     "largest_clusters": f"""WITH RECURSIVE {_PART3}, {_components('part_e', 'part_n', 'pc')}
         SELECT comp AS component_id, count(*) AS n, CAST(row_number() OVER (ORDER BY count(*) DESC, comp) AS INT) AS place FROM pc GROUP BY comp QUALIFY place <= 10""",
 }

@@ -654,7 +654,7 @@ def stream_bursts(spark, sf_dir):
 
 @query
 def rollup_report(spark, sf_dir):
-    ops = feed.operations_batch(load(spark, sf_dir, "events")).withColumn("day", F.to_date("ts"))
+    ops = feed.operations_batch(load(spark, sf_dir, "events")).withColumn("day", F.date_format("ts", "yyyy-MM-dd"))
     return ops.rollup("day", "op").agg(F.count(F.lit(1)).alias("n"), F.count_distinct("user_id").alias("users"))
 
 
