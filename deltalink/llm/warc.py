@@ -79,8 +79,9 @@ def write(
     sent = own.select("digest", F.coalesce("page_id", F.lit(-1)).alias("holder"), "payload")
     (
         sent.join(holders, ["digest", "holder"], "left_semi")
-        .groupBy("digest")
+        .groupBy("digest", "holder")  # one holder a digest: the join's partitioning and order serve again
         .agg(F.first("payload").alias("payload"))
+        .drop("holder")
         .write.option("compression", "zstd")
         .parquet(f"{path}/payloads")
     )
