@@ -370,9 +370,12 @@ def test_language_model(docs, none):
     assert few == {(r.doc_id, r.n_known, round(r.base_score, 6)) for r in found}
 
 
-def test_language_model_beats_words_on_held_out_text(spark, sf):
-    found = language_model.score(spark.read.parquet(f"{sf}/documents.parquet")).where("held_out").agg(F.sum("score"), F.sum("base_score")).first()
-    assert found[0] > found[1]
+def test_language_model_predicts_held_out_text(spark, sf):
+    """Held-out bytes cost far less than by chance: under 3.6 of 8 bits each."""
+    table = spark.read.parquet(f"{sf}/documents.parquet").where("length(text) > 300")
+    size = F.sum(F.octet_length(F.trim(F.regexp_replace("text", r"\\s+", " "))) + 1)
+    cost, n = language_model.score(table).where("held_out").join(table.select("doc_id", "text"), "doc_id").agg(-F.sum("score"), size).first()
+    assert cost / np.log10(2) / n < 3.6
     total = np.exp(language_model.Trie.build([(np.array([97, 98], np.uint64), np.array([3, 1]))]).log_probabilities(np.arange(256).astype(np.uint64)))
     assert abs(total.sum() - total[97] - total[98] - 254 * total[0]) < 1e-9 and abs(total[97] + total[98] + 250 * total[0] - 1) < 1e-9
 
