@@ -35,10 +35,29 @@ class RunEncoder:
 
         self.tokenizer = Tokenizer.from_str(tokenizer_json)
         self.known: dict[bytes, bytes] = {}
+        self.stems: dict[bytes, bytes] = {}
+
+    @staticmethod
+    def _parts(run: bytes) -> tuple[bytes, bytes]:
+        """A run in lower case without a closing comma or stop after a letter, and that mark: they encode apart.
+
+        The tokenizer lowers case itself and never joins letters with marks. Runs that may hold a special
+        token's string stay as they are.
+        """
+        if b"<|" in run:
+            return run, b""
+        low = run.lower()
+        if low[-1:] in (b",", b".") and 97 <= low[-2:-1].ljust(1)[0] <= 122:
+            return low[:-1], low[-1:]
+        return low, b""
 
     def _encode_runs(self, runs: list[bytes]) -> list[bytes]:
-        found = self.tokenizer.encode_batch_fast([r.decode() for r in runs], add_special_tokens=False)
-        return [array("I", e.ids).tobytes() for e in found]
+        parts = [self._parts(r) for r in runs]
+        missing = list({p for pair in parts for p in pair if p}.difference(self.stems))
+        found = self.tokenizer.encode_batch_fast([m.decode() for m in missing], add_special_tokens=False)
+        self.stems.update(zip(missing, (array("I", e.ids).tobytes() for e in found)))
+        stems = self.stems
+        return [stems[a] + stems[b] if b else stems[a] for a, b in parts]
 
     def encode(self, texts: list[str | None]) -> list[bytes]:
         """Little-endian unsigned 32-bit ids of each text, without an end id; null as the empty text."""
@@ -47,7 +66,7 @@ class RunEncoder:
             split = [(t or "").encode().split() for t in texts[at : at + _GROUP]]
             missing = list(set().union(*split).difference(self.known))
             if len(self.known) + len(missing) > _REMEMBERED:
-                self.known = {}
+                self.known, self.stems = {}, {}
                 missing = list(set().union(*split))
             long_runs = [r for r in missing if len(r) > _LONG_RUN]
             for part in range(0, len(missing), 10_000):
@@ -57,6 +76,7 @@ class RunEncoder:
             out += [b"".join(map(look, runs)) for runs in split]
             for r in long_runs:
                 del self.known[r]
+                self.stems.pop(self._parts(r)[0], None)
         return out
 
 
