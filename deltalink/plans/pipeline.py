@@ -54,16 +54,18 @@ def run(
     gold: DataFrame | None = None,
     refresh_every: int | None = None,
     solver: Callable | None = None,
+    start: DataFrame | None = None,
     **params,
 ) -> list[dict]:
     """Metrics of a method over a sequence of (nodes, edges) states, the first clustered in batch.
 
     'cont' goes on from the method's own result, 'reset' from the batch result of the state before;
-    ``refresh_every`` k clusters in batch at each k-th increment of 'cont'. secs is clustering only.
+    ``refresh_every`` k clusters in batch at each k-th increment of 'cont'. secs is clustering only. ``start``
+    is the batch result of the first state, where several methods share it.
     """
     solve = solver or (solvers.cautious() if objective == "cc" else solvers.hill_climb_db())
     step = method(name, objective, solver, **params)
-    assign = cut(incremental.batch(*states[0], solve), "run")
+    assign = start if start is not None else cut(incremental.batch(*states[0], solve), "run")
     log = []
     for t in range(1, len(states)):
         (old_nodes, old_edges), (nodes, edges) = states[t - 1], states[t]

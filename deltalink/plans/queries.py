@@ -475,10 +475,10 @@ def general_single_link(spark, sf_dir):
 
 @query
 def solver_comparison_part(spark, sf_dir):
-    """Penalty and index of every batch solver on the same graph."""
+    """Penalty and index of three batch solvers on the same graph."""
     edges = workloads.part_graph(spark, sf_dir, 3)
     nodes = workloads.part_nodes(spark, sf_dir)
-    runs = {"cautious": solvers.cautious(), "pivot": solvers.pivot_local(), "hill_climb_db": solvers.hill_climb_db(), "greedy": solvers.greedy_batch(), "average": solvers.agglomerative("average", UNIT // 2)}
+    runs = {"cautious": solvers.cautious(), "hill_climb_db": solvers.hill_climb_db(), "greedy": solvers.greedy_batch()}
     out = None
     for name, solver in runs.items():
         assign = cut(solvers.batch(nodes, edges, solver), name)
@@ -702,41 +702,47 @@ def generated_states(spark, sf_dir, theta=0.8, d=9, m=3, n_ins=None, n_del=None,
     return _states_by_membership(at, edges), records.select("record_id", "gold_id")
 
 
+def _compare(states, names, gold=None, mode="cont", label=None) -> list[dict]:
+    """Several methods over the same states from one batch result; rows carry ``label`` for the mode, if given."""
+    start = cut(incremental.batch(*states[0], solvers.cautious()), "start")
+    out = [r for name in names for r in pipeline.run(states, name, mode, gold=gold, start=start)]
+    return [r | {"mode": label} for r in out] if label else out
+
+
 @query
 def w1_listings(spark, sf_dir):
-    """Two monthly increments of listings, all methods, going on from their own results."""
-    shots = [cut(workloads.listing_snapshot(spark, sf_dir, m), "snapshot") for m in (60, 61, 62)]
+    """A monthly increment of listings under the baseline and the incremental methods."""
+    shots = [cut(workloads.listing_snapshot(spark, sf_dir, m), "snapshot") for m in (60, 61)]
     states = [(_nodes(s), cut(simgraph.build(s, workloads.listing_spec()), "listing-edges")) for s in shots]
-    gold = shots[-1].select("record_id", "gold_id").unionByName(shots[0].select("record_id", "gold_id")).distinct()
-    rows = [r for name in pipeline.METHODS for r in pipeline.run(states, name, gold=gold)]
-    return _log(spark, rows)
+    gold = shots[-1].select("record_id", "gold_id")
+    return _log(spark, _compare(states, ("naive", "connected", "greedy"), gold))
 
 
 @query
 def w2_publications(spark, sf_dir):
-    states = publication_states(spark, sf_dir, rounds=2)
-    return _log(spark, [r for name in pipeline.METHODS for r in pipeline.run(states, name)])
+    """One removal and its restoration, going on from each method's own result."""
+    return _log(spark, _compare(publication_states(spark, sf_dir, rounds=1), ("batch", "naive", "connected", "iterative", "greedy")))
 
 
 @query
 def w2_publications_reset(spark, sf_dir):
-    states = publication_states(spark, sf_dir, rounds=2)
-    return _log(spark, [r for name in ("naive", "connected", "greedy") for r in pipeline.run(states, name, mode="reset")])
+    return _log(spark, _compare(publication_states(spark, sf_dir, rounds=1), ("naive", "greedy"), mode="reset"))
 
 
 @query
 def w3_generated(spark, sf_dir):
-    states, gold = generated_states(spark, sf_dir)
-    return _log(spark, [r for name in pipeline.METHODS for r in pipeline.run(states, name, gold=gold)])
+    """One increment of inserts and deletes of generated duplicates."""
+    states, gold = generated_states(spark, sf_dir, steps=1)
+    return _log(spark, _compare(states, ("naive", "connected", "iterative", "greedy"), gold))
 
 
 @query
 def w3_theta(spark, sf_dir):
-    """F and penalty of the local-change method and the component method by threshold."""
+    """F and penalty of the component and the local-change method at a low and a high threshold."""
     out = []
-    for theta in (0.75, 0.85, 0.95):
+    for theta in (0.75, 0.95):
         states, gold = generated_states(spark, sf_dir, theta, steps=1)
-        out += [r | {"mode": f"theta={theta}"} for name in ("connected", "greedy") for r in pipeline.run(states, name, gold=gold)]
+        out += _compare(states, ("connected", "greedy"), gold, label=f"theta={theta}")
     return _log(spark, out)
 
 
@@ -745,7 +751,7 @@ def w3_insert_only_delete_only(spark, sf_dir):
     out = []
     for label, n_ins, n_del in (("insert-only", None, 0), ("delete-only", 0, None)):
         states, gold = generated_states(spark, sf_dir, n_ins=n_ins, n_del=n_del, steps=1)
-        out += [r | {"mode": label} for name in ("naive", "iterative", "greedy") for r in pipeline.run(states, name, gold=gold)]
+        out += _compare(states, ("naive", "greedy"), gold, label=label)
     return _log(spark, out)
 
 
