@@ -16,8 +16,9 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..operators.components import star_forest
+from ..operators.components import connected, star_forest
 from ..session import cut, ship
+from . import similar_sets
 
 _BLOCK = 1024  # rows of a comparison block
 _COUNT_CHUNK = 65536  # shingles whose bits are counted at a time
@@ -186,3 +187,72 @@ def keep_one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
     """The rows of ``docs`` whose doc_id is the smallest of its class; rows with a null doc_id go with theirs."""
     stay = near_classes(docs, id_col, text_col, **params).where("doc_id = component_id").select(F.col("doc_id").alias("__stay")).distinct()
     return docs.join(stay, F.col(id_col) == F.col("__stay"), "left_semi")
+
+
+def shingle_set(text: str | None, shingle: int, seed: int = 42) -> np.ndarray:
+    """The distinct hashes, sorted, of the word shingles of a text; a text without words has the empty shingle."""
+    words = (text or "").encode().lower().split()
+    n = max(1, len(words) - shingle + 1)
+    return np.unique(np.fromiter((xxhash.xxh64_intdigest(b" ".join(words[i : i + shingle]), seed) for i in range(n)), dtype="<u8", count=n))
+
+
+def candidate_keys(hashes: np.ndarray, threshold: float, bands: int, rows: int, few: int = 48) -> list[int]:
+    """Keys of which two sets of Jaccard similarity ``threshold`` share one: surely where the smaller set has
+    ``few`` hashes at most, with the probability of banded MinHash beyond.
+
+    Sets this similar have a hash in common among the first ``n - ceil(threshold * n) + 1`` of each. Beyond, a
+    band is the first ``rows`` hashes on the ring from the band's place on. Sizes that may meet either kind have both.
+    """
+    n, out = len(hashes), []
+    if n * threshold <= few:
+        out += [xxhash.xxh64_intdigest(h.tobytes(), bands) for h in hashes[: n - int(np.ceil(threshold * n - 1e-9)) + 1]]
+    if n >= few:
+        marks = (np.arange(bands, dtype=np.uint64) * np.uint64((1 << 64) // bands)).astype("<u8")
+        rings = hashes[(np.searchsorted(hashes, marks)[:, None] + np.arange(rows)) % n]
+        out += [xxhash.xxh64_intdigest(ring.tobytes(), k) for k, ring in enumerate(rings)]
+    return out
+
+
+def similar_classes(
+    docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 5, threshold: float = 0.8, bands: int = 24, rows: int = 4
+) -> DataFrame:
+    """One row per row of ``docs``: doc_id and component_id, the smallest doc_id reachable over pairs whose word
+    shingles have an exact Jaccard similarity of ``threshold`` or more.
+
+    A similarity of 0.8 leaves SimHash distances that no tile rules out (2 to 11 bits were seen, unrelated texts
+    begin near 20), so candidates come from :func:`candidate_keys` and each is verified on the whole sets.
+    Texts with equal sets are one set throughout. Nulls, repeats and blank texts are treated as in
+    :func:`near_classes`: texts without words are copies of each other.
+    """
+    ship(docs.sparkSession)
+
+    def run(batches):
+        for batch in batches:
+            for at in range(0, batch.num_rows, 1000):
+                part = batch.slice(at, 1000)
+                sets = [shingle_set(t.as_py(), shingle) for t in part.column(1)]
+                ids = np.array([xxhash.xxh64_intdigest(s.tobytes()) for s in sets], dtype=np.uint64).view(np.int64)
+                keys = [np.array(candidate_keys(s, threshold, bands, rows), dtype=np.uint64).view(np.int64) for s in sets]
+                lists = [pa.array([x.tolist() for x in keys], pa.list_(pa.int64())), pa.array([s.view(np.int64) for s in sets], pa.list_(pa.int64()))]
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(ids), *lists], names=["doc_id", "set_id", "keys", "item"])
+
+    own = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
+    own = cut(own.mapInArrow(run, "doc_id long, set_id long, keys array<long>, item array<long>"), "shingle-sets")
+    keyed = own.select("set_id", F.size("item").alias("n"), F.explode("keys").alias("bucket")).distinct()
+    shared = keyed.groupBy("bucket").agg(F.min("set_id").alias("lo"), F.max("set_id").alias("hi")).where("lo <> hi").select("bucket")
+    buckets = cut(keyed.join(shared, "bucket", "left_semi").select("bucket", "set_id", "n"), "set-buckets")
+    firsts = own.groupBy("set_id").agg(F.min(F.struct(F.col("doc_id").isNull().alias("last"), F.col("doc_id"))).alias("at"))
+    needed = cut(firsts.join(buckets.select("set_id").distinct(), "set_id", "left_semi").select("set_id", "at.doc_id"), "needed-sets")
+    met = own.select("set_id", "doc_id", "item").join(needed.withColumnRenamed("doc_id", "__id"), "set_id").where(F.col("doc_id").eqNullSafe(F.col("__id")))
+    items = cut(met.select("set_id", "item").dropDuplicates(["set_id"]), "set-items")
+    forest = connected(cut(similar_sets.links(buckets, items, threshold), "similar-links"), node="set_id")
+    placed = cut(firsts.join(forest, "set_id", "left").select("set_id", F.col("at.doc_id").alias("lowest"), F.coalesce("component_id", "set_id").alias("root")), "placed-sets")
+    classes = placed.groupBy("root").agg(F.min("lowest").alias("component_id"))
+    by_set = cut(placed.join(classes, "root").select("set_id", "component_id"), "set-classes")
+    return own.select("doc_id", "set_id").join(by_set, "set_id").select("doc_id", "component_id")
+
+
+def keep_one_of_similar(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **params) -> DataFrame:
+    """The rows of ``docs`` whose doc_id is the smallest of its class of similar texts; null doc_ids as in :func:`keep_one_of_each`."""
+    stay = similar_classes(docs, id_col, text_col, **params).where("doc_id = component_id").select(F.col("doc_id").alias("__stay")).distinct()
+    return docs.join(stay, F.col(id_col) == F.col("__stay"), "left_semi")
