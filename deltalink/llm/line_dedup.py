@@ -6,14 +6,12 @@ below are of distinct lines.
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..operators.components import connected
-from ..session import cut, discard
-
-_FIRST_LEADERS = 6
-_MORE_LEADERS = 64
+from ..session import cut
+from . import similar_sets
 
 
 def line_words(line: Column) -> Column:
@@ -53,11 +51,6 @@ def band_keys(hashes: Column, bands: int, rows: int) -> Column:
     return F.element_at(F.flatten(F.transform(F.array(ring), lambda r: F.transform(F.array(merged), lambda m: keys(r, m)))), 1)
 
 
-def jaccard(a: Column, b: Column) -> Column:
-    both = F.transform(F.array(F.size(F.array_intersect(a, b))), lambda n: n / (F.size(a) + F.size(b) - n))
-    return F.element_at(both, 1)
-
-
 def lines_of(docs: DataFrame, id_col: str, text_col: str, least_chars: int) -> DataFrame:
     """(doc_id, line_no, line_id, words): the lines of ``least_chars`` or more; the others aren't compared."""
     return (
@@ -88,53 +81,6 @@ def _shingles_of(docs: DataFrame, needed: DataFrame, places: DataFrame, id_col:
     return same.select("x.line_id", shingle_hashes(line_words(F.col("x.line")), tail).alias("hashes")).dropDuplicates(["line_id"])
 
 
-def verified_links(buckets: DataFrame, hashes: DataFrame, threshold: float) -> DataFrame:
-    """(src, dst): pairs of lines of one bucket with an exact Jaccard similarity of ``threshold`` or more.
-
-    In rounds: the lines of a bucket are compared with its smallest unplaced lines (its leaders, found by a
-    rank limit that works before the exchange). A line linked to a leader is placed: it leads no further
-    round, but later leaders are still compared with it. A bucket ends when all its lines are placed or have
-    led. So a bucket of a few lines has all its pairs compared, and one of many near copies a few per line.
-    """
-    a = hashes.select(F.col("line_id").alias("src"), F.col("hashes").alias("a"))
-    b = hashes.select(F.col("line_id").alias("dst"), F.col("hashes").alias("b"))
-    state = buckets.select("bucket", "line_id", F.lit(False).alias("placed"))
-    found, limit = None, _FIRST_LEADERS
-    while True:
-        rank = F.row_number().over(Window.partitionBy("bucket").orderBy("line_id"))
-        leaders = state.where("not placed").select("bucket", "line_id", rank.alias("rank")).where(F.col("rank") <= limit)
-        leaders = cut(leaders.select("bucket", F.col("line_id").alias("leader")), "line-leaders")
-        if leaders.isEmpty():
-            break
-        met = cut(state.join(leaders, "bucket").where("line_id <> leader").select("bucket", "line_id", "leader"), "line-meetings")
-        pairs = met.select(F.greatest("line_id", "leader").alias("src"), F.least("line_id", "leader").alias("dst")).distinct()
-        alike = pairs.join(a, "src").join(b, "dst").withColumn("s", jaccard(F.col("a"), F.col("b"))).where(F.col("s") >= threshold)
-        alike = cut(alike.select("src", "dst"), "line-links")
-        found = alike if found is None else found.unionByName(alike)
-        placed = (
-            met.withColumns({"src": F.greatest("line_id", "leader"), "dst": F.least("line_id", "leader")})
-            .join(alike, ["src", "dst"])
-            .select("bucket", "line_id")
-            .distinct()
-            .withColumn("now", F.lit(True))
-        )
-        leads = leaders.select("bucket", F.col("leader").alias("line_id"), F.lit(True).alias("led"))
-        following = (
-            state.join(leads, ["bucket", "line_id"], "left")
-            .where("led is null")
-            .join(placed, ["bucket", "line_id"], "left")
-            .select("bucket", "line_id", (F.col("placed") | F.coalesce("now", F.lit(False))).alias("placed"))
-        )
-        # Buckets without an unplaced line are done.
-        following = cut(following, "line-state")
-        open_ = following.where("not placed").select("bucket").distinct()
-        state = following.join(open_, "bucket", "left_semi")
-        limit = _MORE_LEADERS
-        discard(met)
-        discard(leaders)
-    return found if found is not None else buckets.sparkSession.createDataFrame([], "src long, dst long")
-
-
 def removed_lines(
     docs: DataFrame,
     id_col: str = "doc_id",
@@ -156,13 +102,13 @@ def removed_lines(
     """
     words = lines_of(docs, id_col, text_col, least_chars)
     keyed = words.select("doc_id", "line_no", "line_id", shingle_hashes(F.col("words"), tail).alias("hashes"))
-    places = cut(keyed.select("doc_id", "line_no", "line_id", band_keys(F.col("hashes"), bands, rows).alias("keys")), "line-places")
-    banded = places.select("line_id", F.explode("keys").alias("bucket"))
+    places = cut(keyed.select("doc_id", "line_no", "line_id", F.size("hashes").alias("n"), band_keys(F.col("hashes"), bands, rows).alias("keys")), "line-places")
+    banded = places.select("line_id", "n", F.explode("keys").alias("bucket"))
     shared = banded.groupBy("bucket").agg(F.min("line_id").alias("lo"), F.max("line_id").alias("hi")).where("lo <> hi").select("bucket")
-    buckets = cut(banded.join(shared, "bucket", "left_semi").select("bucket", "line_id").distinct(), "line-buckets")
-    needed = buckets.select("line_id").distinct()
-    hashes = cut(_shingles_of(docs, needed, places, id_col, text_col, tail), "line-hashes")
-    links = cut(verified_links(buckets, hashes, threshold), "line-links")
+    buckets = cut(banded.join(shared, "bucket", "left_semi").select("bucket", F.col("line_id").alias("set_id"), "n").distinct(), "line-buckets")
+    needed = buckets.select(F.col("set_id").alias("line_id")).distinct()
+    items = cut(_shingles_of(docs, needed, places, id_col, text_col, tail).select(F.col("line_id").alias("set_id"), F.col("hashes").alias("item")), "line-hashes")
+    links = cut(similar_sets.links(buckets, items, threshold), "line-links")
     classes = connected(links, node="line_id")
     repeated = places.groupBy("line_id").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("line_id")
     classed = cut(
