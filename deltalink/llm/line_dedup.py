@@ -6,12 +6,19 @@ below are of distinct lines.
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..operators.components import connected
 from ..session import cut
 from . import similar_sets
+from .exact_dedup import WHITESPACE_RUN
+
+#: What op6 and the pipeline run: all runs of five characters of a line. Nine bands of three
+#: recall a similarity of 0.8 with a calculated probability of 0.998.
+WHOLE = {"width": 5, "bands": 9}
 
 
 def line_words(line: Column) -> Column:
@@ -51,34 +58,44 @@ def band_keys(hashes: Column, bands: int, rows: int) -> Column:
     return F.element_at(F.flatten(F.transform(F.array(ring), lambda r: F.transform(F.array(merged), lambda m: keys(r, m)))), 1)
 
 
-def lines_of(docs: DataFrame, id_col: str, text_col: str, least_chars: int) -> DataFrame:
-    """(doc_id, line_no, line_id, words): the lines of ``least_chars`` or more; the others aren't compared."""
+def char_shingles(line: Column, width: int) -> Column:
+    """The distinct hashes, sorted, of all runs of ``width`` characters; a shorter line is its own only run. Odd numbers.
+
+    The runs are cut from each of ``width`` offsets in turn, one pass over the line each.
+    """
+    runs = F.flatten(F.array(*[F.regexp_extract_all(F.substring(line, k, (1 << 31) - 1), F.lit(rf"(?s).{{{width}}}"), F.lit(0)) for k in range(1, width + 1)]))
+    runs = F.when(F.length(line) < width, F.array(line)).otherwise(runs)
+    return F.sort_array(F.array_distinct(F.transform(runs, lambda x: F.xxhash64(x).bitwiseOR(F.lit(1).cast("long")))))
+
+
+def clean_line(line: Column) -> Column:
+    """Lower case, each run of white space one space, none at the ends."""
+    return F.trim(F.regexp_replace(F.lower(line), WHITESPACE_RUN, " "))
+
+
+def lines_of(docs: DataFrame, id_col: str, text_col: str, least_chars: int, clean: Callable[[Column], Column]) -> DataFrame:
+    """(doc_id, line_no, line): the lines of ``least_chars`` or more that have a word, as ``clean`` leaves them."""
     return (
         docs.select(F.col(id_col).cast("long").alias("doc_id"), F.posexplode(F.split(F.coalesce(F.col(text_col), F.lit("")), "\n")).alias("line_no", "raw"))
         .where(F.length("raw") >= least_chars)
-        .select("doc_id", "line_no", line_id(F.col("raw")).alias("line_id"), line_words(F.col("raw")).alias("words"))
-        .where(F.size("words") > 0)
+        .select("doc_id", "line_no", clean(F.col("raw")).alias("line"))
+        .where(F.trim("line") != "")
     )
 
 
-def line_id(line: Column) -> Column:
-    """Lines that are equal in lower case are one line, by 64 bits; those equal but for spaces have similarity 1."""
-    return F.xxhash64(F.lower(line))
-
-
 def _place() -> Column:
     return F.struct(F.col("doc_id").isNull().alias("last"), F.col("doc_id"), F.col("line_no"))
 
 
-def _shingles_of(docs: DataFrame, needed: DataFrame, places: DataFrame, id_col: str, text_col: str, tail: int) -> DataFrame:
-    """(line_id, hashes) of the needed lines, read again from the one place where each comes first."""
+def _sets_of(docs: DataFrame, needed: DataFrame, places: DataFrame, id_col: str, text_col: str, clean: Callable, as_set: Callable) -> DataFrame:
+    """(set_id, item) of the needed lines, read again from the one place where each comes first."""
     firsts = places.join(needed, "line_id", "left_semi").groupBy("line_id").agg(F.min(_place()).alias("at"))
     by_doc = firsts.groupBy(F.col("at.doc_id").alias("__id")).agg(F.collect_list(F.struct(F.col("at.line_no").alias("line_no"), "line_id")).alias("__wanted"))
     found = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.split(F.col(text_col), "\n").alias("raw")).join(by_doc, F.col("doc_id").eqNullSafe(F.col("__id")))
     # Only the wanted lines leave the row; a repeated doc_id with another text fails the comparison of ids.
     wanted = found.select(F.explode(F.transform("__wanted", lambda x: F.struct(x["line_id"].alias("line_id"), F.get("raw", x["line_no"]).alias("line")))).alias("x"))
-    same = wanted.where(F.col("x.line_id") == line_id(F.col("x.line")))
-    return same.select("x.line_id", shingle_hashes(line_words(F.col("x.line")), tail).alias("hashes")).dropDuplicates(["line_id"])
+    cleaned = wanted.select("x.line_id", clean(F.col("x.line")).alias("line")).where(F.col("line_id") == F.xxhash64("line"))
+    return cleaned.dropDuplicates(["line_id"]).select(F.col("line_id").alias("set_id"), as_set(F.col("line")).alias("item"))
 
 
 def removed_lines(
@@ -90,24 +107,30 @@ def removed_lines(
     rows: int = 3,
     tail: int = 4,
     least_chars: int = 24,
+    width: int | None = None,
 ) -> DataFrame:
     """(doc_id, line_no): the places of lines that go, one line of each component staying where it comes first.
 
-    Lines of ``least_chars`` or more are linked when the Jaccard similarity of their character shingles (from
-    the start of each word to the ``tail``-th character of the next, lower case) is ``threshold`` or more and
-    one of ``bands`` bands of ``rows`` MinHash values agrees; components of the links keep the line with the
-    smallest (doc_id, line number). Lines that are equal in lower case are one line throughout. Shorter lines never go.
+    Lines of ``least_chars`` or more are linked when the Jaccard similarity of their character shingles is
+    ``threshold`` or more and one of ``bands`` bands of ``rows`` MinHash values agrees; components of the links
+    keep the line with the smallest (doc_id, line number). With ``width`` the shingles are all runs of so many
+    characters of the line as :func:`clean_line` leaves it, and lines that are equal then are one line. Without
+    it they are a sample (from the start of each word to the ``tail``-th character of the next, lower case) and
+    only lines equal in lower case are one line. Lines without a word, and shorter ones, never go.
     Null and empty texts have no lines to compare; null doc_ids come last; rows that repeat a doc_id are one
     document. An empty table gives an empty result. Long texts are read as lines, never cut.
     """
-    words = lines_of(docs, id_col, text_col, least_chars)
-    keyed = words.select("doc_id", "line_no", "line_id", shingle_hashes(F.col("words"), tail).alias("hashes"))
+    clean = clean_line if width else F.lower
+    as_set = (lambda line: char_shingles(line, width)) if width else (lambda line: shingle_hashes(line_words(line), tail))
+    lines = lines_of(docs, id_col, text_col, least_chars, clean)
+    keyed = lines.select("doc_id", "line_no", F.xxhash64("line").alias("line_id"), as_set(F.col("line")).alias("hashes"))
     places = cut(keyed.select("doc_id", "line_no", "line_id", F.size("hashes").alias("n"), band_keys(F.col("hashes"), bands, rows).alias("keys")), "line-places")
     banded = places.select("line_id", "n", F.explode("keys").alias("bucket"))
     shared = banded.groupBy("bucket").agg(F.min("line_id").alias("lo"), F.max("line_id").alias("hi")).where("lo <> hi").select("bucket")
-    buckets = cut(banded.join(shared, "bucket", "left_semi").select("bucket", F.col("line_id").alias("set_id"), "n").distinct(), "line-buckets")
+    shared = banded.join(shared, "bucket", "left_semi").select("bucket", F.col("line_id").alias("set_id"), "n").distinct()
+    buckets = cut(shared, "line-buckets")
     needed = buckets.select(F.col("set_id").alias("line_id")).distinct()
-    items = cut(_shingles_of(docs, needed, places, id_col, text_col, tail).select(F.col("line_id").alias("set_id"), F.col("hashes").alias("item")), "line-hashes")
+    items = cut(_sets_of(docs, needed, places, id_col, text_col, clean, as_set), "line-sets")
     links = cut(similar_sets.links(buckets, items, threshold), "line-links")
     classes = connected(links, node="line_id")
     repeated = places.groupBy("line_id").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("line_id")

@@ -53,7 +53,7 @@ def op5_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return line_dedup.decisions(_documents(spark, sf_dir))
+    return line_dedup.decisions(_documents(spark, sf_dir), **line_dedup.WHOLE)
 
 
 def op7_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
