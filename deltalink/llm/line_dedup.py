@@ -16,9 +16,9 @@ from ..session import cut
 from . import similar_sets
 from .exact_dedup import WHITESPACE_RUN
 
-#: What op6 and the pipeline run: all runs of five characters of a line. Nine bands of three
+#: What op6 and the pipeline run: every line with a word, on all its runs of five characters. Nine bands of three
 #: recall a similarity of 0.8 with a calculated probability of 0.998.
-WHOLE = {"width": 5, "bands": 9}
+WHOLE = {"width": 5, "least_chars": 1, "bands": 9}
 
 
 def line_words(line: Column) -> Column:

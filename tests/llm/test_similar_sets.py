@@ -5,7 +5,7 @@ from itertools import combinations
 
 from pyspark.sql import functions as F
 
-from deltalink.llm import similar_sets, simhash
+from deltalink.llm import line_dedup, queries, similar_sets
 from deltalink.session import cut
 
 
@@ -71,3 +71,30 @@ def test_links_join_sets_of_one_large_bucket(spark):
         for i in whole:
             linked[i] = whole
     assert {i: min(s) for i, s in linked.items()} == components(sets)
+
+
+def test_op6_removes_similar_lines_of_any_length(spark, tmp_path):
+    """All runs of five characters, lines without spaces, short lines, CR and tabs, against brute force."""
+    rng = random.Random(9)
+    syllables = ["ba", "cor", "dun", "el", "fay", "gro", "hal", "in", "jor", "ka", "lem", "mo"]
+    lines = ["ok", "Ok\r", "", " \t", "All rights reserved.", "all  rights\treserved.", "漢字" * 9, "漢字" * 9 + "x"]
+    for chars in (8, 14, 22, 30, 50, 80, 120, 200) * 5:
+        base = ""
+        while len(base) < chars:
+            base += rng.choice(syllables) + rng.choice(["", " "])
+        for _ in range(4):
+            at = rng.randrange(len(base))
+            edited = rng.choice([base, base + rng.choice("xyz"), base[:at] + "q" + base[at + 1 :], base.replace(" ", "\t", 1) + " \r", base.replace(" ", "")])
+            lines.append(edited)
+    per = 3
+    docs = [(i // per, "\n".join(lines[i : i + per])) for i in range(0, len(lines), per)]
+    spark.createDataFrame(docs, "doc_id long, text string").write.parquet(f"file://{tmp_path}/documents.parquet")
+    clean = {(i // per, i % per): " ".join(t.lower().split()) for i, t in enumerate(lines)}
+    sets = {k: {t[i : i + 5] for i in range(max(1, len(t) - 4))} for k, t in clean.items() if t}
+    truth = components(sets)
+    gone = {k for k in truth if truth[k] != k}
+    found = {(r.doc_id, k) for r in queries.op6_line_dedup(spark, f"file://{tmp_path}").collect() for k in r.removed}
+    assert found <= gone and len(found) >= 0.98 * len(gone)
+    assert {k for k in gone if clean[k] in ("ok", "all rights reserved.")} <= found
+    sampled = {(r.doc_id, r.line_no) for r in line_dedup.removed_lines(spark.createDataFrame(docs, "doc_id long, text string")).collect()}
+    assert len(sampled & gone) < 0.9 * len(gone)
