@@ -87,15 +87,15 @@ def _place() -> Column:
     return F.struct(F.col("doc_id").isNull().alias("last"), F.col("doc_id"), F.col("line_no"))
 
 
-def _sets_of(docs: DataFrame, needed: DataFrame, places: DataFrame, id_col: str, text_col: str, clean: Callable, as_set: Callable) -> DataFrame:
-    """(set_id, item) of the needed lines, read again from the one place where each comes first."""
+def _texts_of(docs: DataFrame, needed: DataFrame, places: DataFrame, id_col: str, text_col: str, clean: Callable[[Column], Column]) -> DataFrame:
+    """(set_id, item): the needed lines as ``clean`` leaves them (their shingles take eight times the space), read again from the one place where each comes first."""
     firsts = places.join(needed, "line_id", "left_semi").groupBy("line_id").agg(F.min(_place()).alias("at"))
     by_doc = firsts.groupBy(F.col("at.doc_id").alias("__id")).agg(F.collect_list(F.struct(F.col("at.line_no").alias("line_no"), "line_id")).alias("__wanted"))
     found = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.split(F.col(text_col), "\n").alias("raw")).join(by_doc, F.col("doc_id").eqNullSafe(F.col("__id")))
     # Only the wanted lines leave the row; a repeated doc_id with another text fails the comparison of ids.
     wanted = found.select(F.explode(F.transform("__wanted", lambda x: F.struct(x["line_id"].alias("line_id"), F.get("raw", x["line_no"]).alias("line")))).alias("x"))
     cleaned = wanted.select("x.line_id", clean(F.col("x.line")).alias("line")).where(F.col("line_id") == F.xxhash64("line"))
-    return cleaned.dropDuplicates(["line_id"]).select(F.col("line_id").alias("set_id"), as_set(F.col("line")).alias("item"))
+    return cleaned.dropDuplicates(["line_id"]).select(F.col("line_id").alias("set_id"), F.col("line").alias("item"))
 
 
 def removed_lines(
@@ -130,8 +130,8 @@ def removed_lines(
     shared = banded.join(shared, "bucket", "left_semi").select("bucket", F.col("line_id").alias("set_id"), "n").distinct()
     buckets = cut(shared, "line-buckets")
     needed = buckets.select(F.col("set_id").alias("line_id")).distinct()
-    items = cut(_sets_of(docs, needed, places, id_col, text_col, clean, as_set), "line-sets")
-    links = cut(similar_sets.links(buckets, items, threshold), "line-links")
+    items = cut(_texts_of(docs, needed, places, id_col, text_col, clean), "line-texts")
+    links = cut(similar_sets.links(buckets, items, threshold, as_set), "line-links")
     classes = connected(links, node="line_id")
     repeated = places.groupBy("line_id").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("line_id")
     classed = cut(

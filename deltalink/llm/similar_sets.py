@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -13,15 +15,16 @@ _GROWTH = 8
 
 
 def jaccard(a: Column, b: Column) -> Column:
-    both = F.transform(F.array(F.size(F.array_intersect(a, b))), lambda n: n / (F.size(a) + F.size(b) - n))
-    return F.element_at(both, 1)
+    """Both sets and the count of what they share are bound by a lambda, so that each is made once."""
+    ratio = lambda p: F.transform(F.array(F.size(F.array_intersect(p["a"], p["b"]))), lambda n: n / (F.size(p["a"]) + F.size(p["b"]) - n))
+    return F.element_at(F.flatten(F.transform(F.array(F.struct(a.alias("a"), b.alias("b"))), ratio)), 1)
 
 
-def links(buckets: DataFrame, items: DataFrame, threshold: float) -> DataFrame:
+def links(buckets: DataFrame, items: DataFrame, threshold: float, as_set: Callable[[Column], Column] = lambda item: item) -> DataFrame:
     """(src, dst): links that connect the same components as all similar pairs of the buckets do.
 
     ``buckets`` has distinct rows (bucket, set_id, n) with the size n of each set, ``items`` (set_id, item) with
-    the elements as an array. In rounds: the first sets of a bucket (its leaders, found by a rank limit
+    what ``as_set`` makes an array of the elements of. In rounds: the first sets of a bucket (its leaders, found by a rank limit
     that works before the exchange) are compared with all others of the bucket, except those that links of any
     bucket have already put into the leader's component and those whose size rules the threshold out. A leader
     has met all it can be linked to, and leaves; a bucket ends when the rest of it is one component. So no pair
@@ -40,7 +43,7 @@ def links(buckets: DataFrame, items: DataFrame, threshold: float) -> DataFrame:
         near = F.least("n", "m") >= threshold * F.greatest("n", "m")
         met = state.join(leaders, "bucket").where((F.col("class") != F.col("of")) & near)
         pairs = met.select(F.greatest("set_id", "leader").alias("src"), F.least("set_id", "leader").alias("dst")).distinct()
-        alike = pairs.join(a, "src").join(b, "dst").where(jaccard(F.col("a"), F.col("b")) >= threshold)
+        alike = pairs.join(a, "src").join(b, "dst").where(jaccard(as_set(F.col("a")), as_set(F.col("b"))) >= threshold)
         alike = cut(alike.select("src", "dst"), "set-links")
         found = alike if found is None else found.unionByName(alike)
         led = leaders.select("bucket", F.col("leader").alias("set_id"))
