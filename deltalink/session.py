@@ -42,20 +42,42 @@ def fresh_path(spark: SparkSession, name: str) -> str:
     return f"{scratch_root(spark)}/{name}-{uuid.uuid4().hex}"
 
 
-def cut(df: DataFrame, name: str = "cut") -> DataFrame:
+def cut(df: DataFrame, name: str = "cut", compression: str | None = None) -> DataFrame:
     """Write ``df`` to the shared folder and read it back: a lineage cut that outlives lost executors."""
     path = fresh_path(df.sparkSession, name)
-    df.write.parquet(path)
+    (df.write if compression is None else df.write.option("compression", compression)).parquet(path)
     out = df.sparkSession.read.schema(df.schema).parquet(path)
     out._scratch_path = path
     return out
 
 
+def cut_bucketed(df: DataFrame, key: str, name: str = "cut", buckets: int | None = None) -> DataFrame:
+    """A lineage cut in a table that is bucketed and sorted by ``key``: later joins and groups on it need no exchange."""
+    spark = df.sparkSession
+    buckets = buckets or shuffle_width(spark)
+    path, table = fresh_path(spark, name), f"cut_{uuid.uuid4().hex}"
+    (
+        df.repartition(buckets, key)
+        .sortWithinPartitions(key)
+        .write.bucketBy(buckets, key)
+        .sortBy(key)
+        .option("path", path)
+        .option("compression", "zstd")
+        .saveAsTable(table)
+    )
+    out = spark.table(table)
+    out._scratch_path, out._scratch_table = path, table
+    return out
+
+
 def discard(df: DataFrame) -> None:
-    """Delete the files behind a table made by :func:`cut`, once nothing will read it again."""
+    """Delete the files behind a table made by :func:`cut` or :func:`cut_bucketed`, once nothing will read it again."""
     path = getattr(df, "_scratch_path", None)
     if path is None:
         return
+    table = getattr(df, "_scratch_table", None)
+    if table is not None:
+        df.sparkSession.sql(f"DROP TABLE IF EXISTS {table}")
     jvm = df.sparkSession.sparkContext._jvm
     where = jvm.org.apache.hadoop.fs.Path(path)
     where.getFileSystem(df.sparkSession.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
