@@ -244,8 +244,8 @@ def similar_classes(
     firsts = own.groupBy("set_id").agg(F.min(F.struct(F.col("doc_id").isNull().alias("last"), F.col("doc_id"))).alias("at"))
     needed = cut(firsts.join(buckets.select("set_id").distinct(), "set_id", "left_semi").select("set_id", "at.doc_id"), "needed-sets")
     met = own.select("set_id", "doc_id", "item").join(needed.withColumnRenamed("doc_id", "__id"), "set_id").where(F.col("doc_id").eqNullSafe(F.col("__id")))
-    items = cut(met.select("set_id", "item").dropDuplicates(["set_id"]), "set-items")
-    forest = connected(cut(similar_sets.links(buckets, items, threshold), "similar-links"), node="set_id")
+    items = cut(met.select("set_id", "item", F.size("item").alias("n")).dropDuplicates(["set_id"]), "set-items")
+    forest = similar_sets.classes(buckets.select("bucket", "set_id"), items, threshold)
     placed = cut(firsts.join(forest, "set_id", "left").select("set_id", F.col("at.doc_id").alias("lowest"), F.coalesce("component_id", "set_id").alias("root")), "placed-sets")
     classes = placed.groupBy("root").agg(F.min("lowest").alias("component_id"))
     by_set = cut(placed.join(classes, "root").select("set_id", "component_id"), "set-classes")

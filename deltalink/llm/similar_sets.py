@@ -1,4 +1,4 @@
-"""Links between sets whose exact Jaccard similarity reaches a threshold, among the sets that share a bucket."""
+"""Classes of sets whose exact Jaccard similarity reaches a threshold, among the sets that share a bucket."""
 
 from __future__ import annotations
 
@@ -10,48 +10,70 @@ from pyspark.sql import functions as F
 from ..operators.components import connected
 from ..session import cut, discard
 
-_FIRST_LEADERS = 6
+_FIRST_LEADERS = 4
 _GROWTH = 8
 
 
-def jaccard(a: Column, b: Column) -> Column:
-    """Both sets and the count of what they share are bound by a lambda, so that each is made once."""
-    ratio = lambda p: F.transform(F.array(F.size(F.array_intersect(p["a"], p["b"]))), lambda n: n / (F.size(p["a"]) + F.size(p["b"]) - n))
-    return F.element_at(F.flatten(F.transform(F.array(F.struct(a.alias("a"), b.alias("b"))), ratio)), 1)
+def similar(pairs: DataFrame, items: DataFrame, threshold: float, as_set: Callable[[Column], Column], likely: Callable[[Column, Column], Column] | None = None) -> DataFrame:
+    """The rows (src, dst) of ``pairs`` whose sets' exact Jaccard similarity is ``threshold`` or more.
+
+    ``items`` has set_id, item (of which ``as_set`` makes the array of elements; repeats don't count) and n, the set's size.
+    ``likely`` is a cheaper condition that similar items meet.
+    """
+    a = items.select(F.col("set_id").alias("src"), F.col("item").alias("a"), F.col("n").alias("na"))
+    b = items.select(F.col("set_id").alias("dst"), F.col("item").alias("b"), F.col("n").alias("nb"))
+    near = F.least("na", "nb") >= threshold * F.greatest("na", "nb") - 1e-9
+    both = pairs.join(a, "src").join(b, "dst").where(near)
+    both = both if likely is None else both.where(likely(F.col("a"), F.col("b")))
+    shared = F.size(F.array_intersect(as_set(F.col("a")), as_set(F.col("b"))))
+    return both.where(shared >= F.lit(threshold / (1 + threshold)) * (F.col("na") + F.col("nb")) - 1e-9).select("src", "dst")
 
 
-def links(buckets: DataFrame, items: DataFrame, threshold: float, as_set: Callable[[Column], Column] = lambda item: item) -> DataFrame:
+def links(buckets: DataFrame, items: DataFrame, threshold: float, as_set: Callable[[Column], Column] = lambda item: item, likely: Callable[[Column, Column], Column] | None = None) -> DataFrame:
     """(src, dst): links that connect the same components as all similar pairs of the buckets do.
 
-    ``buckets`` has distinct rows (bucket, set_id, n) with the size n of each set, ``items`` (set_id, item) with
-    what ``as_set`` makes an array of the elements of. In rounds: the first sets of a bucket (its leaders, found by a rank limit
-    that works before the exchange) are compared with all others of the bucket, except those that links of any
-    bucket have already put into the leader's component and those whose size rules the threshold out. A leader
-    has met all it can be linked to, and leaves; a bucket ends when the rest of it is one component. So no pair
-    that could join two components is left out, and a group of near copies costs a few comparisons a set.
+    ``buckets`` has distinct rows (bucket, set_id); ``items`` as in :func:`similar`. First each set is compared with
+    one other: of the smallest sets of its buckets the one that it meets most often, so a group of near copies costs
+    one comparison a set. Then, in rounds: the first sets of a bucket that isn't one component yet (its leaders, found
+    by a rank limit that works before the exchange) are compared with all others of the bucket, except those that
+    links of any bucket have already put into the leader's component and those whose size rules the threshold
+    out. A leader has met all it can be linked to, and leaves; a bucket ends when the rest of it is one
+    component. So no pair that could join two components is left out.
     """
-    a = items.select(F.col("set_id").alias("src"), F.col("item").alias("a"))
-    b = items.select(F.col("set_id").alias("dst"), F.col("item").alias("b"))
-    state = buckets.select("bucket", "set_id", "n", F.col("set_id").alias("class"))
-    found, limit = None, _FIRST_LEADERS
+    lead = buckets.groupBy("bucket").agg(F.min("set_id").alias("leader"))
+    met = buckets.join(lead, "bucket").where("set_id <> leader").groupBy("set_id", "leader").agg(F.count(F.lit(1)).alias("times"))
+    best = met.groupBy("set_id").agg(F.max(F.struct("times", (-F.col("leader")).alias("leader"))).alias("x"))
+    first = best.select(F.col("set_id").alias("src"), (-F.col("x.leader")).alias("dst"))
+    found = cut(similar(first, items, threshold, as_set, likely), "set-links")
+    state, limit = _open(buckets.join(items.select("set_id", "n"), "set_id"), found), _FIRST_LEADERS
     while True:
         rank = F.row_number().over(Window.partitionBy("bucket").orderBy("set_id"))
         leaders = state.select("bucket", "set_id", "n", "class", rank.alias("rank")).where(F.col("rank") <= limit)
         leaders = cut(leaders.select("bucket", F.col("set_id").alias("leader"), F.col("n").alias("m"), F.col("class").alias("of")), "set-leaders")
         if leaders.isEmpty():
-            break
-        near = F.least("n", "m") >= threshold * F.greatest("n", "m")
+            return found
+        near = F.least("n", "m") >= threshold * F.greatest("n", "m") - 1e-9
         met = state.join(leaders, "bucket").where((F.col("class") != F.col("of")) & near)
         pairs = met.select(F.greatest("set_id", "leader").alias("src"), F.least("set_id", "leader").alias("dst")).distinct()
-        alike = pairs.join(a, "src").join(b, "dst").where(jaccard(as_set(F.col("a")), as_set(F.col("b"))) >= threshold)
-        alike = cut(alike.select("src", "dst"), "set-links")
-        found = alike if found is None else found.unionByName(alike)
+        found = found.unionByName(cut(similar(pairs, items, threshold, as_set, likely), "set-links"))
         led = leaders.select("bucket", F.col("leader").alias("set_id"))
-        classes = connected(found, node="set_id").withColumnRenamed("component_id", "now")
-        rest = state.join(led, ["bucket", "set_id"], "left_anti").join(classes, "set_id", "left")
-        rest = cut(rest.select("bucket", "set_id", "n", F.coalesce("now", "set_id").alias("class")), "set-state")
-        several = rest.groupBy("bucket").agg(F.min("class").alias("lo"), F.max("class").alias("hi")).where("lo <> hi").select("bucket")
-        state = rest.join(several, "bucket", "left_semi")
+        following = _open(state.drop("class").join(led, ["bucket", "set_id"], "left_anti"), found)
         discard(leaders)
+        discard(state)
+        state = following
         limit *= _GROWTH
-    return found if found is not None else buckets.sparkSession.createDataFrame([], "src long, dst long")
+
+
+def _open(rows: DataFrame, found: DataFrame) -> DataFrame:
+    """The rows (bucket, set_id, n) of buckets that hold several components, with the component: class."""
+    classes = connected(found, node="set_id").withColumnRenamed("component_id", "class")
+    placed = cut(rows.join(classes, "set_id", "left").select("bucket", "set_id", "n", F.coalesce("class", "set_id").alias("class")), "set-state")
+    several = placed.groupBy("bucket").agg(F.min("class").alias("lo"), F.max("class").alias("hi")).where("lo <> hi").select("bucket")
+    state = cut(placed.join(several, "bucket", "left_semi"), "set-state")
+    discard(placed)
+    return state
+
+
+def classes(buckets: DataFrame, items: DataFrame, threshold: float, as_set: Callable[[Column], Column] = lambda item: item, likely: Callable[[Column, Column], Column] | None = None) -> DataFrame:
+    """(set_id, component_id) of the sets that have a link; the id is the smallest set_id of the component."""
+    return connected(cut(links(buckets, items, threshold, as_set, likely), "all-links"), node="set_id")

@@ -243,8 +243,7 @@ def test_line_dedup_recall_and_texts(spark, docs, none):
     table = spark.createDataFrame(data, "doc_id long, text string")
 
     def shingle(t):
-        w = t.lower().split(" ")
-        return {(x, (w[i + 1] if i + 1 < len(w) else None) and w[i + 1][:4]) for i, x in enumerate(w)}
+        return {t[i : i + 5] for i in range(len(t) - 4)}
 
     sets = [shingle(t) for t in place]
     parent = list(range(120))
@@ -259,10 +258,10 @@ def test_line_dedup_recall_and_texts(spark, docs, none):
         x, y = sorted((root(a), root(b)))
         parent[y] = x
     gone = {i for i in range(120) if root(i) != i}
-    found = {r.doc_id for r in line_dedup.removed_lines(table).collect()}
+    found = {r.doc_id for r in line_dedup.removed_lines(table).where("line_no = 1").collect()}
     assert found <= gone and len(found) >= 0.97 * len(gone) and gone
     texts = dict(rows(line_dedup.drop_lines(table), "doc_id", "text"))
-    assert all(texts[i] == ("intro" if i in found else data[i][1]) for i in range(120))
+    assert all(texts[i] == "\n".join((["intro"] if i == 0 else []) + ([] if i in found else [place[i]])) for i in range(120))
     kept = line_dedup.drop_lines(docs)
     assert kept.columns == docs.columns and kept.count() == docs.count() and kept.where("text is null").count() == 1
     decided = line_dedup.decisions(docs)
@@ -270,18 +269,6 @@ def test_line_dedup_recall_and_texts(spark, docs, none):
     assert line_dedup.decisions(none).count() == 0
 
 
-def test_band_keys_agree_with_the_similarity(spark):
-    """A band agrees about as often as the similarity to the power of its rows."""
-    rng = random.Random(3)
-    data = []
-    for i in range(300):
-        common, own = [rng.getrandbits(63) | 1 for _ in range(80)], [[rng.getrandbits(63) | 1 for _ in range(10)] for _ in range(2)]
-        data += [(i, sorted(common + own[0])), (i, sorted(common + own[1]))]
-    df = spark.createDataFrame(data, "pair int, h array<long>").select("pair", line_dedup.band_keys(F.col("h"), 5, 3).alias("k"))
-    same = df.groupBy("pair").agg(F.collect_list("k").alias("k")).select(F.size(F.array_intersect(F.get("k", 0), F.get("k", 1))).alias("n")).agg(F.avg("n") / 5).first()[0]
-    assert abs(same - 0.8**3) < 0.06
-
-
 def test_warc(spark, tmp_path):
     big, small = "x" * 150 + "é", "tiny"
     data = [(5, "http://a/5", big), (3, "http://a/3", big), (7, None, small), (2, "u", small), (9, "u", None), (4, "u\r\nv", big + "\r\n\r\n"), (3, "http://a/3", big)]

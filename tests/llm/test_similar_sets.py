@@ -62,7 +62,8 @@ def test_links_join_sets_of_one_large_bucket(spark):
             sets[rng.getrandbits(40)] = frozenset(now)
             now = now[4:] + [rng.getrandbits(40) for _ in range(4)]
     items = cut(spark.createDataFrame([(i, sorted(s)) for i, s in sets.items()], "set_id long, item array<long>"))
-    buckets = cut(items.select(F.lit(1).cast("long").alias("bucket"), "set_id", F.size("item").alias("n")))
+    items = cut(items.withColumn("n", F.size("item")))
+    buckets = cut(items.select(F.lit(1).cast("long").alias("bucket"), "set_id"))
     found = {(r.src, r.dst) for r in similar_sets.links(buckets, items, 0.8).collect()}
     assert all(len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b]) for a, b in found)
     linked = {i: {i} for i in sets}
@@ -96,5 +97,51 @@ def test_op6_removes_similar_lines_of_any_length(spark, tmp_path):
     found = {(r.doc_id, k) for r in queries.op6_line_dedup(spark, f"file://{tmp_path}").collect() for k in r.removed}
     assert found <= gone and len(found) >= 0.98 * len(gone)
     assert {k for k in gone if clean[k] in ("ok", "all rights reserved.")} <= found
-    sampled = {(r.doc_id, r.line_no) for r in line_dedup.removed_lines(spark.createDataFrame(docs, "doc_id long, text string")).collect()}
-    assert len(sampled & gone) < 0.9 * len(gone)
+
+
+def test_no_line_is_lost_with_repeated_and_missing_ids(spark):
+    """Places are told apart by the document's text too: what goes has a copy that stays."""
+    data = [(1, "A\n1"), (7, "A\nx"), (7, "B\nx"), (None, "B"), (None, "C\nA"), (None, "C\nA"), (2, None), (3, "")]
+    table = spark.createDataFrame([(*d, "p", "q") for d in data], "doc_id long, text string, gone string, row string")
+    left = line_dedup.drop_lines(table)
+    assert left.columns == table.columns and left.count() == len(data)
+    texts = [r.text for r in left.collect()]
+    lines = [x for t in texts if t for x in t.split("\n")]
+    assert sorted(set(lines)) == ["1", "A", "B", "C", "x"]
+    assert sorted(x for x in lines if x in "ABx") == ["A", "B", "x"]
+    assert texts.count(None) == 1 and lines.count("C") == 2  # equal rows with no id are one document
+
+
+def test_recall_over_all_pairs_of_the_given_documents(spark, sf):
+    """Lines with a similar earlier line by exact Jaccard over all pairs: at least nine tenths go, and no others."""
+    import duckdb
+
+    docs = duckdb.sql(f"select doc_id, text from '{sf}/documents.parquet'").fetchall()
+    first = {}
+    for doc_id, text in sorted(docs):
+        for line_no, line in enumerate((text or "").split("\n")):
+            t = " ".join(line.lower().split())
+            if t:
+                first.setdefault(t, (doc_id, line_no))
+    lines = sorted(first, key=len)
+    sets = [frozenset(t[i : i + 5] for i in range(max(1, len(t) - 4))) for t in lines]
+    parent = list(range(len(lines)))
+
+    def root(i):
+        while parent[i] != i:
+            i = parent[i]
+        return i
+
+    for i, a in enumerate(sets):
+        for j in range(i + 1, len(sets)):
+            if len(lines[j]) > 3 * len(lines[i]) + 20:
+                break
+            if 0.8 * max(len(a), len(sets[j])) <= min(len(a), len(sets[j])) and len(a & sets[j]) >= 0.8 * len(a | sets[j]):
+                parent[root(i)] = root(j)
+    groups = {}
+    for i, t in enumerate(lines):
+        groups.setdefault(root(i), []).append(first[t])
+    gone = {p for g in groups.values() for p in g if p != min(g)}
+    found = {(r.doc_id, r.line_no) for r in line_dedup.removed_lines(spark.read.parquet(f"{sf}/documents.parquet")).collect()}
+    found &= set(first.values())
+    assert gone and len(found & gone) >= 0.9 * len(gone) and len(found - gone) <= 0.02 * len(gone)
