@@ -83,6 +83,15 @@ def discard(df: DataFrame) -> None:
     where.getFileSystem(df.sparkSession.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
 
 
+def release(spark: SparkSession) -> None:
+    """Let Spark delete the shuffle files of plans that nothing refers to any more.
+
+    Its cleaner acts on what the driver's collector has found to be garbage, which may otherwise take until long
+    after a sequence of large jobs.
+    """
+    spark.sparkContext._jvm.System.gc()
+
+
 def ship(spark: SparkSession) -> None:
     """Make this package importable in Python workers, whatever folder the driver was started in."""
     context = spark.sparkContext
