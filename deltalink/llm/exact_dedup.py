@@ -36,22 +36,26 @@ class DigestIndex:
         self.buckets = buckets or shuffle_width(spark)
         if not spark.catalog.tableExists(self.name):
             spark.sql(
-                f"CREATE TABLE {self.name} (digest BINARY, keep_id BIGINT, keep_row BIGINT, batch STRING) USING parquet"
+                f"CREATE TABLE {self.name} (digest BINARY, keep_id BIGINT, batch STRING) USING parquet"
                 f" CLUSTERED BY (digest) SORTED BY (digest) INTO {self.buckets} BUCKETS LOCATION '{self.path}'"
             )
 
     def entries(self) -> DataFrame:
         return self.spark.table(self.name)
 
-    def absorb(self, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    def absorb(self, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", batch: str | None = None) -> DataFrame:
         """One row per row of ``docs``: doc_id, keep_id, group_size, kept, text_sha256.
 
+        ``batch`` names the batch. A job that was lost after its digests were appended can be run again under the
+        same name: digests of its own batch are no copies to it, so the same documents stay. Without a name
+        each call is a batch of its own.
+
         Of equal texts the one already indexed stays, else the smallest doc_id of the batch (a null doc_id
         counts as largest; of rows that repeat a doc_id one stays). group_size counts the rows of the batch
         with that text. Null and empty texts are equal to each other. Other columns of ``docs`` are ignored,
         whatever their names. An empty table gives an empty result.
         """
-        batch = uuid.uuid4().hex
+        batch = batch or uuid.uuid4().hex
         digests = cut(
             docs.select(
                 F.col(id_col).cast("long").alias("doc_id"),
@@ -63,7 +67,7 @@ class DigestIndex:
         groups = digests.groupBy("digest").agg(F.min(order).alias("first"), F.count(F.lit(1)).alias("group_size"))
         groups = cut(groups, "digest-groups")
         fresh = groups.hint("merge").join(self.entries().hint("merge"), "digest", "left_anti").select(
-            "digest", F.col("first.doc_id").alias("keep_id"), F.col("first.row_id").alias("keep_row"), F.lit(batch).alias("batch")
+            "digest", F.col("first.doc_id").alias("keep_id"), F.lit(batch).alias("batch")
         )
         (
             fresh.repartition(self.buckets, "digest")
@@ -73,8 +77,9 @@ class DigestIndex:
             .insertInto(self.name)
         )
         verdicts = cut(
-            groups.select("digest", "group_size").hint("merge").join(
-                self.entries().select("digest", "keep_id", "keep_row", (F.col("batch") == batch).alias("now")).hint("merge"), "digest"
+            groups.hint("merge").join(self.entries().select("digest", "keep_id", (F.col("batch") == batch).alias("now")).hint("merge"), "digest").select(
+                # Which of the rows that repeat the kept doc_id stays is this run's choice.
+                "digest", "group_size", "keep_id", F.col("first.row_id").alias("keep_row"), (F.col("now") & F.col("first.doc_id").eqNullSafe(F.col("keep_id"))).alias("now")
             ),
             "digest-verdicts",
         )
@@ -88,7 +93,11 @@ class DigestIndex:
 
 
 def drop_copies(docs: DataFrame, index: DigestIndex | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows of ``docs`` that stay, with all their columns; ids are taken to be unique."""
+    """The rows of ``docs`` that stay, with all their columns. Rows that repeat both doc_id and text stay together."""
     verdicts = (index or DigestIndex(docs.sparkSession)).absorb(docs, id_col, text_col)
-    stay = verdicts.where("kept").select(F.col("doc_id").alias("__stay"))
-    return docs.join(stay, F.col(id_col).eqNullSafe(F.col("__stay")), "left_semi")
+    stay = verdicts.where("kept").select(F.struct("doc_id", F.unhex("text_sha256").alias("digest")).alias("stay"))
+    # The document is one struct until the end, so no name of its columns can clash.
+    rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"))
+    same = F.col(f"row.`{id_col}`").cast("long").eqNullSafe(F.col("stay.doc_id"))
+    digest = F.unhex(F.sha2(normalised_text(F.col(f"row.`{text_col}`")), 256))
+    return rows.join(stay, same & (digest == F.col("stay.digest")), "left_semi").select(*[F.col(f"row.`{c}`").alias(c) for c in docs.columns])
