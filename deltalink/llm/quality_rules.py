@@ -87,22 +87,45 @@ def normalised_lines(text: Column) -> Column:
     )
 
 
+def _host(host_col: str, prefix: str = "") -> Column:
+    return F.coalesce(F.col(f"{prefix}`{host_col}`").cast("string"), F.lit(""))
+
+
+def _content(text: Column) -> Column:
+    """Tells texts apart; a null text is the empty one."""
+    return F.xxhash64(F.coalesce(text, F.lit("")), F.length(F.coalesce(text, F.lit(""))))
+
+
+def frequent_lines(rows: DataFrame, min_docs: int, max_share: float, max_docs: int) -> DataFrame:
+    """(host, line): hashes of the lines above the limits, of ``rows`` (row_id, host, content, lines).
+
+    A line is frequent on its host when at least ``min_docs`` of the host's documents and over ``max_share`` of
+    them hold it, or when ``max_docs`` do, whatever their share. Documents are counted by distinct text, so
+    copies of a document don't make its lines frequent; counts are combined before the exchange.
+    """
+    contents = rows.groupBy("host", "content").agg(F.min("row_id").alias("row_id"))
+    one_each = rows.select("row_id", "lines").join(contents, "row_id")
+    hosts = contents.groupBy("host").agg(F.count(F.lit(1)).alias("host_docs"))
+    frequency = one_each.select("host", F.explode("lines.line").alias("line")).groupBy("host", "line").agg(F.count(F.lit(1)).alias("docs"))
+    above = (F.col("docs") > max_share * F.col("host_docs")) | (F.col("docs") >= max_docs)
+    return frequency.where(F.col("docs") >= min_docs).join(hosts, "host").where(above).select("host", "line")
+
+
 def judge(
     docs: DataFrame,
     id_col: str = "doc_id",
     text_col: str = "text",
     host_col: str = "source",
-    min_docs: int = 20,
+    min_docs: int = 5,
     max_share: float = 0.1,
+    max_docs: int = 10_000,
     min_words_left: int = 10,
-    min_share_left: float = 0.3,
+    min_share_left: float = 0.5,
 ) -> DataFrame:
     """One row per row of ``docs`` with the text counts, base_failed, words left without frequent lines, kept.
 
-    A normalised line is frequent on its host when over ``max_share`` of the host's documents, and at least
-    ``min_docs``, hold it. Documents of the host are counted by distinct text, so copies of a document don't
-    make its lines frequent. A document is rejected when fewer than ``min_words_left`` words or less than
-    ``min_share_left`` of its words are left without frequent lines and it had any of them.
+    Frequent lines are those of :func:`frequent_lines`. A document is rejected when it holds any and fewer than
+    ``min_words_left`` words or less than ``min_share_left`` of its words are left without them.
 
     Null texts count as empty, null hosts as one host of their own. Repeated rows are judged alike. Very long
     texts are one row all along; extra columns are ignored; an empty table gives an empty result.
@@ -111,24 +134,14 @@ def judge(
     rows = cut(
         docs.select(
             F.col(id_col).cast("long").alias("doc_id"),
-            F.coalesce(F.col(host_col).cast("string"), F.lit("")).alias("host"),
-            F.xxhash64(F.coalesce(text, F.lit("")), F.length(text)).alias("content"),
+            _host(host_col).alias("host"),
+            _content(text).alias("content"),
             *[c.alias(k) for k, c in text_counts(text).items()],
             normalised_lines(text).alias("lines"),
         ).withColumn("row_id", F.monotonically_increasing_id()),
         "quality-rows",
     )
-    contents = rows.groupBy("host", "content").agg(F.min("row_id").alias("row_id"))
-    one_each = rows.select("row_id", "lines").join(contents, "row_id")
-    hosts = contents.groupBy("host").agg(F.count(F.lit(1)).alias("host_docs"))
-    frequency = one_each.select("host", F.explode("lines.line").alias("line")).groupBy("host", "line").agg(F.count(F.lit(1)).alias("docs"))
-    frequent = cut(
-        frequency.where(F.col("docs") >= min_docs)
-        .join(hosts, "host")
-        .where(F.col("docs") > max_share * F.col("host_docs"))
-        .select("host", "line"),
-        "frequent-lines",
-    )
+    frequent = cut(frequent_lines(rows, min_docs, max_share, max_docs), "frequent-lines")
     lost = (
         rows.select("row_id", "host", F.explode("lines").alias("x"))
         .select("row_id", "host", "x.line", "x.words")
@@ -150,5 +163,32 @@ def judge(
         .select(
             "doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed",
             (~F.col("base_failed") & ~F.col("depleted")).alias("kept"), F.col("words_left").cast("long").alias("words_left"),
+            F.coalesce("lost", F.lit(0)).cast("long").alias("words_removed"),
         )
     )
+
+
+def without_frequent_lines(
+    docs: DataFrame, text_col: str = "text", host_col: str = "source", min_docs: int = 5, max_share: float = 0.1, max_docs: int = 10_000,
+    min_words_left: int = 10, min_share_left: float = 0.5,
+) -> DataFrame:
+    """The documents with the lines of :func:`frequent_lines` removed, without those that this depletes.
+
+    Every column stays; a document that holds no frequent line is returned as it is, whatever its length.
+    """
+    text, host = F.col(text_col), _host(host_col)
+    rows = docs.select(host.alias("host"), _content(text).alias("content"), normalised_lines(text).alias("lines")).withColumn("row_id", F.monotonically_increasing_id())
+    rows = cut(rows, "host-lines")
+    frequent = frequent_lines(rows, min_docs, max_share, max_docs)
+    held = rows.select("host", "content", F.explode("lines.line").alias("line")).join(frequent, ["host", "line"])
+    gone = held.groupBy(F.col("host").alias("gone_host"), "content").agg(F.collect_set("line").alias("lines"))
+    gone = gone.select(F.struct(F.col("gone_host").alias("host"), "content", "lines").alias("gone"))
+    own = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"))
+    text = F.col(f"row.`{text_col}`")
+    both = own.join(gone, (_host(host_col, "row.") == F.col("gone.host")) & (_content(text) == F.col("gone.content")), "left")
+    clean = lambda x: F.trim(F.regexp_replace(F.lower(x), WHITESPACE_RUN, " "))
+    left = F.array_join(F.filter(F.split(text, "\n"), lambda x: ~F.array_contains(F.col("gone.lines"), F.xxhash64(clean(x)))), "\n")
+    both = both.withColumn("left", F.when(F.col("gone").isNull(), text).otherwise(left))
+    words, all_words = F.size(words_of(F.col("left"))), F.size(words_of(text))
+    depleted = F.col("gone").isNotNull() & ((words < min_words_left) | (words < min_share_left * all_words))
+    return both.where(~depleted).select(*[(F.col("left") if c == text_col else F.col(f"row.`{c}`")).alias(c) for c in docs.columns])
