@@ -15,9 +15,9 @@ _REVISIT_PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-di
 _EOL = "\r\n"
 
 
-def _record_id(page_id):
-    """A stable urn:uuid from the page id."""
-    h = F.md5(F.concat(F.lit("page|"), page_id))
+def _record_id(page_id, row_id):
+    """A urn:uuid from the page id and the row's number in the table of the archive's records."""
+    h = F.md5(F.concat(F.lit("page|"), page_id, F.lit("|"), row_id.cast("string")))
     cut_at = [(1, 8), (9, 4), (13, 4), (17, 4), (21, 12)]
     return F.concat(F.lit("<urn:uuid:"), F.concat_ws("-", *[F.substring(h, a, n) for a, n in cut_at]), F.lit(">"))
 
@@ -35,18 +35,19 @@ def write(
 
     Of records with equal payloads of ``least_bytes`` or more the smallest page_id becomes the response and
     the others revisit it; shorter ones are all responses. A null html is an empty payload, a null url an
-    empty target. Rows that repeat a page_id with the same payload are one record; null page_ids come last
-    among equals. An empty table makes an empty archive. Extra columns are ignored.
+    empty target. Rows that repeat a page_id are records of their own, under their own urls: with equal payloads
+    the one with the smallest url responds and the others revisit it. Null page_ids come last among equals. An
+    empty table makes an empty archive. Extra columns are ignored.
     """
     own = pages.select(
         F.col(id_col).cast("long").alias("page_id"),
         F.regexp_replace(F.coalesce(F.col(url_col).cast("string"), F.lit("")), r"[\r\n]", "").alias("url"),
         F.encode(F.coalesce(F.col(html_col).cast("string"), F.lit("")), "UTF-8").alias("payload"),
     ).select("page_id", "url", "payload", F.sha2("payload", 256).alias("digest"), F.octet_length("payload").cast("long").alias("bytes"))
-    narrow = cut(own.drop("payload").groupBy("page_id", "digest", "bytes").agg(F.min("url").alias("url")), "warc-pages")
-    first = narrow.groupBy("digest").agg(F.min(F.struct(F.col("page_id").isNull().alias("last"), F.col("page_id"))).alias("first"))
-    first = cut(first.select("digest", F.col("first.page_id").alias("first_id")), "warc-first")
-    revisit = (F.col("bytes") >= least_bytes) & ~F.col("page_id").eqNullSafe(F.col("first_id"))
+    narrow = cut(own.drop("payload").withColumn("row_id", F.monotonically_increasing_id()), "warc-pages")
+    first = narrow.groupBy("digest").agg(F.min(F.struct(F.col("page_id").isNull().alias("last"), F.col("page_id"), F.col("url"), F.col("row_id"))).alias("first"))
+    first = cut(first.select("digest", F.col("first.page_id").alias("first_id"), F.col("first.row_id").alias("first_row")), "warc-first")
+    revisit = (F.col("bytes") >= least_bytes) & (F.col("row_id") != F.col("first_row"))
     http = F.concat(
         F.lit(f"HTTP/1.1 200 OK{_EOL}Content-Type: text/html; charset=utf-8{_EOL}Content-Length: "), F.col("bytes").cast("string"), F.lit(_EOL * 2)
     )
@@ -55,11 +56,11 @@ def write(
     lines = [
         F.lit("WARC/1.1"),
         F.concat(F.lit("WARC-Type: "), F.when(F.col("revisit"), "revisit").otherwise("response")),
-        F.concat(F.lit("WARC-Record-ID: "), _record_id(name)),
+        F.concat(F.lit("WARC-Record-ID: "), _record_id(name, F.col("row_id"))),
         F.concat(F.lit("WARC-Date: "), F.lit(date)),
         F.concat(F.lit("WARC-Target-URI: "), F.col("url")),
         F.concat(F.lit("WARC-Payload-Digest: sha256:"), F.col("digest")),
-        F.when(F.col("revisit"), F.concat(F.lit("WARC-Refers-To: "), _record_id(F.coalesce(F.col("first_id").cast("string"), F.lit(""))))),
+        F.when(F.col("revisit"), F.concat(F.lit("WARC-Refers-To: "), _record_id(F.coalesce(F.col("first_id").cast("string"), F.lit("")), F.col("first_row")))),
         F.when(F.col("revisit"), F.lit(f"WARC-Profile: {_REVISIT_PROFILE}")),
         F.concat(F.lit("X-Page-ID: "), name),
         F.when(F.col("revisit"), F.concat(F.lit("X-Refers-To-Page-ID: "), F.coalesce(F.col("first_id").cast("string"), F.lit("")))),
@@ -112,26 +113,44 @@ def read_payloads(spark: SparkSession, path: str) -> DataFrame:
     )
 
 
-def read(spark: SparkSession, path: str) -> DataFrame:
-    """One row per record, from the archive alone: page_id, payload_bytes, payload_digest, record_type, refers_to, intact.
+def _whole(spark: SparkSession, path: str) -> DataFrame:
+    """(parsed header fields, header, http, payload, block): each record put together again; a damaged one fails the job.
 
-    Payload bytes are hashed where they are read; only digests and lengths are joined.
+    Responses are joined with their payloads, revisits only with the digests of payloads. A response is damaged
+    when its payload is missing, doesn't have the digest that its header states or doesn't fill the block's
+    stated length; a revisit when the payload it stands for isn't in the archive.
     """
-    checked = read_payloads(spark, path).select("payload_digest", F.octet_length("payload").cast("long").alias("payload_bytes"), "verified")
-    return (
-        read_headers(spark, path)
-        .join(checked, "payload_digest", "left")
-        .select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to", F.coalesce("verified", F.lit(False)).alias("intact"))
+    heads = read_headers(spark, path)
+    payloads = spark.read.schema("digest string, payload binary").parquet(f"{path}/payloads").withColumnRenamed("digest", "payload_digest")
+    responses = heads.where("record_type = 'response'").join(payloads, "payload_digest", "left")
+    block = F.concat(F.encode("http", "UTF-8"), F.col("payload"))
+    length = F.regexp_extract("header", r"\r\nContent-Length: (\d+)", 1).cast("long")
+    sound = F.col("payload").isNotNull() & (F.sha2("payload", 256) == F.col("payload_digest")) & (F.octet_length("block") == length)
+    responses = responses.withColumn("block", block)
+    known = payloads.select("payload_digest", F.lit(True).alias("known"))
+    revisits = heads.where("record_type <> 'response'").join(known, "payload_digest", "left").withColumn("block", F.encode("http", "UTF-8"))
+    fail = lambda why: F.raise_error(F.concat(F.lit(f"{why}: page "), F.coalesce(F.col("page_id").cast("string"), F.lit("-")))).cast("binary")
+    fields = ["page_id", "record_type", "payload_digest", "refers_to", "header", "http"]
+    return responses.select(*fields, F.when(sound, F.col("block")).otherwise(fail("damaged record")).alias("block")).unionByName(
+        revisits.select(*fields, F.when(F.col("known") & (F.octet_length("block") == length), F.col("block")).otherwise(fail("payload not in the archive")).alias("block"))
     )
 
 
+def read(spark: SparkSession, path: str) -> DataFrame:
+    """One row per record, from the archive alone: page_id, payload_bytes, payload_digest, record_type, refers_to.
+
+    Every record is put together and checked on the way (see :func:`_whole`); a revisit's payload length is
+    what its stored response head states.
+    """
+    stated = F.regexp_extract("http", r"\r\nContent-Length: (\d+)", 1).cast("long")
+    in_block = F.octet_length("block").cast("long") - F.octet_length("http")
+    own = F.when(F.col("record_type") == "response", in_block).otherwise(F.when(in_block == 0, stated))
+    return _whole(spark, path).select("page_id", own.alias("payload_bytes"), "payload_digest", "record_type", "refers_to")
+
+
 def records(spark: SparkSession, path: str) -> DataFrame:
     """(page_id, record): the exact bytes of each WARC record, a revisit without its payload."""
-    heads = read_headers(spark, path)
-    payloads = read_payloads(spark, path).select("payload_digest", "payload")
-    joined = heads.join(payloads, "payload_digest", "left")
-    body = F.when(F.col("record_type") == "revisit", F.lit(b"")).otherwise(F.col("payload"))
-    return joined.select("page_id", F.concat(F.encode("header", "UTF-8"), F.encode("http", "UTF-8"), body, F.lit(b"\r\n\r\n")).alias("record"))
+    return _whole(spark, path).select("page_id", F.concat(F.encode("header", "UTF-8"), F.col("block"), F.lit(b"\r\n\r\n")).alias("record"))
 
 
 def export_text(spark: SparkSession, path: str, target: str) -> None:
