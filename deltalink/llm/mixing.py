@@ -66,29 +66,32 @@ def replicate(
     parts = F.greatest(F.lit(1), F.ceil(F.col("rate") / _PART)).cast("int")
     rates = cut(
         rates.withColumn("parts", parts).select(
-            F.col("source").alias("__source"), F.col("parts").alias("__parts"), _cumulative(F.col("rate") / F.col("parts")).alias("__below")
+            F.col("source").alias("mixed_source"), "parts", _cumulative(F.col("rate") / F.col("parts")).alias("below")
         ),
         "source-rates",
     )
     if rates.count() <= _BROADCAST_SOURCES:
         rates = F.broadcast(rates)
-    name = F.coalesce(F.col(id_col).cast("string"), F.lit(""))
+    name = F.coalesce(F.col(f"row.`{id_col}`").cast("string"), F.lit(""))
     draw = lambda i: uniform(F.concat(F.lit(f"{seed}|"), name, F.lit("|"), i.cast("string")))
     copies = F.aggregate(
-        F.sequence(F.lit(0), F.col("__parts") - 1),
+        F.sequence(F.lit(0), F.col("parts") - 1),
         F.lit(0),
-        lambda n, i: n + F.aggregate(F.transform(F.array(draw(i)), lambda u: F.size(F.filter("__below", lambda c: c <= u))), F.lit(0), lambda a, x: a + x),
+        lambda n, i: n + F.aggregate(F.transform(F.array(draw(i)), lambda u: F.size(F.filter("below", lambda c: c <= u))), F.lit(0), lambda a, x: a + x),
     )
-    kept = [c for c in docs.columns if c not in ("copy", "shuffle_key")]
+    # The document is one struct until the end, so no name of its columns can clash.
     drawn = (
-        docs.select(*kept, F.coalesce(F.col(source_col).cast("string"), F.lit("")).alias("__source"))
-        .join(rates, "__source")
-        .withColumn("__n", copies)
-        .where("__n > 0")
-        .select(*kept, F.explode(F.sequence(F.lit(1), F.col("__n"))).alias("copy"))
+        docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"))
+        .withColumn("mixed_source", F.coalesce(F.col(f"row.`{source_col}`").cast("string"), F.lit("")))
+        .join(rates, "mixed_source")
+        .withColumn("n", copies)
+        .where("n > 0")
+        .select("row", F.explode(F.sequence(F.lit(1), F.col("n"))).alias("copy"))
     )
+    kept = [c for c in docs.columns if c not in ("copy", "shuffle_key")]
     return (
         drawn.withColumn("shuffle_key", F.md5(F.concat(F.lit(f"{seed}|order|"), name, F.lit("|"), F.col("copy").cast("string"))))
+        .select(*[F.col(f"row.`{c}`").alias(c) for c in kept], "copy", "shuffle_key")
         .repartition(shuffle_width(docs.sparkSession), F.substring("shuffle_key", 17, 16))
         .sortWithinPartitions("shuffle_key")
     )

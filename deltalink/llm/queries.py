@@ -22,7 +22,7 @@ def op2_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op3_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return quality_rules.judge(_documents(spark, sf_dir)).drop("words_left")
+    return quality_rules.judge(_documents(spark, sf_dir))
 
 
 def op4_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -59,7 +59,7 @@ def op6_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op7_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     path = fresh_path(spark, "warc")
     warc.write(spark.read.parquet(f"{sf_dir}/pages.parquet"), path)
-    return warc.read(spark, path).where("intact").drop("intact")
+    return warc.read(spark, path)
 
 
 def op8_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -73,8 +73,8 @@ def op9_language_model(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    mixed = mixing.replicate(_documents(spark, sf_dir).select("doc_id", "source"), alpha=0.7, seed=0)
-    return mixed.select("doc_id", "source", "copy", "shuffle_key")
+    mixed = mixing.replicate(_documents(spark, sf_dir), alpha=0.7, seed=0)
+    return mixed.select("doc_id", "source", "copy", "shuffle_key", F.md5("text").alias("text_md5"), "lang", "n_chars")
 
 
 def queries() -> dict:
@@ -112,7 +112,7 @@ ORACLES = {
         hosts AS (SELECT host, count(DISTINCT md5(t)) AS n FROM d GROUP BY host),
         frequent AS (
           SELECT host, line FROM (SELECT host, line, count(DISTINCT content) AS c FROM clean GROUP BY ALL) JOIN hosts USING (host)
-          WHERE c >= 20 AND c > 0.1 * n),
+          WHERE c >= 5 AND (c > 0.1 * n OR c >= 10000)),
         sums AS (
           SELECT doc_id, sum(len(string_split(line, ' '))) AS all_words,
                  sum(len(string_split(line, ' '))) FILTER (WHERE (host, line) IN (SELECT (host, line) FROM frequent)) AS lost
@@ -126,7 +126,8 @@ ORACLES = {
         failed AS (SELECT *, n_words < 10 OR 100 * n_repeat_words > 20 * n_words AS base_failed FROM base)
         SELECT doc_id, CAST(n_words AS BIGINT) AS n_words, CAST(word_chars AS BIGINT) AS word_chars, CAST(n_symbols AS BIGINT) AS n_symbols,
                CAST(n_dup_lines AS BIGINT) AS n_dup_lines, CAST(n_repeat_words AS BIGINT) AS n_repeat_words, base_failed,
-               NOT base_failed AND NOT coalesce(lost IS NOT NULL AND (all_words - lost < 10 OR all_words - lost < 0.3 * all_words), false) AS kept
+               NOT base_failed AND NOT coalesce(lost IS NOT NULL AND (all_words - lost < 10 OR all_words - lost < 0.5 * all_words), false) AS kept,
+               CAST(coalesce(all_words, 0) - coalesce(lost, 0) AS BIGINT) AS words_left, CAST(coalesce(lost, 0) AS BIGINT) AS words_removed
         FROM failed LEFT JOIN sums USING (doc_id)""",
     "op7_warc": """
         WITH p AS (SELECT page_id, coalesce(html, '') AS h FROM pages),
@@ -143,10 +144,11 @@ ORACLES = {
         p AS (SELECT s, k, exp(k * ln(rate) - rate - lgamma(k + 1)) AS p FROM k),
         c AS (SELECT s, k, sum(p) OVER (PARTITION BY s ORDER BY k) AS c FROM p),
         u AS (
-          SELECT doc_id, source, coalesce(source, '') AS s,
+          SELECT *, coalesce(source, '') AS s,
                  CAST(('0x' || substr(md5('0|' || CAST(doc_id AS VARCHAR) || '|0'), 1, 13)) AS BIGINT) / 4503599627370496.0 AS u FROM documents),
-        counted AS (SELECT u.doc_id, u.source, count(*) AS copies FROM u JOIN c ON u.s = c.s AND c.c <= u.u GROUP BY ALL)
-        SELECT doc_id, source, CAST(x AS INT) AS copy, md5('0|order|' || CAST(doc_id AS VARCHAR) || '|' || CAST(x AS VARCHAR)) AS shuffle_key
+        counted AS (SELECT u.doc_id, u.source, u.text, u.lang, u.n_chars, count(*) AS copies FROM u JOIN c ON u.s = c.s AND c.c <= u.u GROUP BY ALL)
+        SELECT doc_id, source, CAST(x AS INT) AS copy, md5('0|order|' || CAST(doc_id AS VARCHAR) || '|' || CAST(x AS VARCHAR)) AS shuffle_key,
+               md5(text) AS text_md5, lang, n_chars
         FROM counted, unnest(range(1, copies + 1)) AS e(x)""",
 }
 
