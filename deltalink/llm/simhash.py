@@ -122,8 +122,8 @@ def links(fps: DataFrame, radius: int = 2, words: int | None = None, tile_rows:
     """(src, dst): links between distinct fingerprints that connect the same classes as all links do.
 
     ``fps`` has one column fp of distinct values, already written to the shared folder. A tile of over
-    ``tile_rows`` fingerprints is cut into slices and its partners go to each slice, so that no task holds an
-    unbounded tile; the list of such tiles has at most rows / tile_rows entries.
+    ``tile_rows`` fingerprints is cut into slices and its visitors go to each slice, in blocks, as the number of
+    home rows of a task is bounded and that of its visitors is the size of the neighbour tiles; the list of such tiles has at most rows / tile_rows entries.
     """
     spark = fps.sparkSession
     ship(spark)
@@ -183,10 +183,16 @@ def near_classes(
     )
 
 
+def _staying(docs: DataFrame, classes: DataFrame, id_col: str) -> DataFrame:
+    """The rows that name their class; a row is one struct in the join, so no name of its columns can clash."""
+    stay = classes.where("doc_id = component_id").select(F.struct("doc_id").alias("stay")).distinct()
+    rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"))
+    return rows.join(stay, F.col(f"row.`{id_col}`").cast("long") == F.col("stay.doc_id"), "left_semi").select(*[F.col(f"row.`{c}`").alias(c) for c in docs.columns])
+
+
 def keep_one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **params) -> DataFrame:
     """The rows of ``docs`` whose doc_id is the smallest of its class; rows with a null doc_id go with theirs."""
-    stay = near_classes(docs, id_col, text_col, **params).where("doc_id = component_id").select(F.col("doc_id").alias("__stay")).distinct()
-    return docs.join(stay, F.col(id_col) == F.col("__stay"), "left_semi")
+    return _staying(docs, near_classes(docs, id_col, text_col, **params), id_col)
 
 
 def shingle_set(text: str | None, shingle: int, seed: int = 42) -> np.ndarray:
@@ -254,5 +260,4 @@ def similar_classes(
 
 def keep_one_of_similar(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **params) -> DataFrame:
     """The rows of ``docs`` whose doc_id is the smallest of its class of similar texts; null doc_ids as in :func:`keep_one_of_each`."""
-    stay = similar_classes(docs, id_col, text_col, **params).where("doc_id = component_id").select(F.col("doc_id").alias("__stay")).distinct()
-    return docs.join(stay, F.col(id_col) == F.col("__stay"), "left_semi")
+    return _staying(docs, similar_classes(docs, id_col, text_col, **params), id_col)
