@@ -11,7 +11,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..operators.components import connected
-from ..session import cut, cut_bucketed, discard
+from ..session import cut, cut_bucketed, discard, release
 from . import similar_sets
 
 _SPACES = "\t\x0b\x0c\r"
@@ -133,13 +133,17 @@ def removed_lines(
     empty table gives an empty result. Long texts are read as lines, never cut.
     """
     spark = docs.sparkSession
-    lines = cut(_places_and_lines(docs, id_col, text_col), "lines")
+    lines = cut(_places_and_lines(docs, id_col, text_col), "lines", compression="zstd")
     once = lines.groupBy("line_id").agg(F.min(_place()).alias("first"), F.count(F.lit(1)).alias("places"), F.first("line").alias("line"))
     distinct = cut_bucketed(once, "line_id", "distinct-lines")
+    places = cut(lines.select("doc_id", "content", "line_no", "line_id"), "line-places")
+    discard(lines)
+    release(spark)
     banded = cut(bands_of(distinct.select("line_id", "line"), width, bands, load), "line-bands")
     shared = banded.groupBy("bucket").agg(F.min("line_id").alias("lo"), F.max("line_id").alias("hi")).where("lo <> hi").select("bucket")
     buckets = cut(banded.join(shared, "bucket", "left_semi").select("bucket", F.col("line_id").alias("set_id")), "line-buckets")
     discard(banded)
+    release(spark)
     needed = buckets.select(F.col("set_id").alias("line_id")).distinct()
     as_set = lambda line: char_shingles(line, width)
     texts = distinct.join(needed, "line_id", "left_semi").select(F.col("line_id").alias("set_id"), F.col("line").alias("item"), F.size(F.array_distinct(as_set(F.col("line")))).alias("n"))
@@ -153,7 +157,7 @@ def removed_lines(
     stays = several.groupBy("class").agg(F.min("first").alias("stay"))
     stays = cut(several.join(stays, "class").select("line_id", "stay"), "line-stays")
     discard(several)
-    return lines.select("doc_id", "content", "line_no", "line_id").join(stays, "line_id").where(_place() != F.col("stay")).select("doc_id", "content", "line_no")
+    return places.join(stays, "line_id").where(_place() != F.col("stay")).select("doc_id", "content", "line_no")
 
 
 def _gone(docs: DataFrame, id_col: str, text_col: str, params: dict) -> DataFrame:

@@ -29,51 +29,57 @@ def similar(pairs: DataFrame, items: DataFrame, threshold: float, as_set: Callab
     return both.where(shared >= F.lit(threshold / (1 + threshold)) * (F.col("na") + F.col("nb")) - 1e-9).select("src", "dst")
 
 
-def links(buckets: DataFrame, items: DataFrame, threshold: float, as_set: Callable[[Column], Column] = lambda item: item, likely: Callable[[Column, Column], Column] | None = None) -> DataFrame:
-    """(src, dst): links that connect the same components as all similar pairs of the buckets do.
+def classes(
+    buckets: DataFrame,
+    items: DataFrame,
+    threshold: float,
+    as_set: Callable[[Column], Column] = lambda item: item,
+    likely: Callable[[Column, Column], Column] | None = None,
+) -> DataFrame:
+    """(set_id, component_id) of the sets that are similar to others, over all similar pairs of the buckets.
 
-    ``buckets`` has distinct rows (bucket, set_id); ``items`` as in :func:`similar`. First each set is compared with
-    one other: of the smallest sets of its buckets the one that it meets most often, so a group of near copies costs
-    one comparison a set. Then, in rounds: the first sets of a bucket that isn't one component yet (its leaders, found
-    by a rank limit that works before the exchange) are compared with all others of the bucket, except those that
-    links of any bucket have already put into the leader's component and those whose size rules the threshold
-    out. A leader has met all it can be linked to, and leaves; a bucket ends when the rest of it is one
-    component. So no pair that could join two components is left out.
+    The component's id is its smallest set_id. ``buckets`` has distinct rows (bucket, set_id); ``items`` as in
+    :func:`similar`. First each set is compared with one other: of the smallest sets of its buckets the one that
+    it meets most often, so a group of near copies costs one comparison a set. Then, in rounds: the first
+    sets of a bucket that isn't one component yet (its leaders, found by a rank limit that works before the
+    exchange) are compared with all others of the bucket, except those that links of any bucket have already put
+    into the leader's component and those whose size rules the threshold out. A leader has met all it can be
+    linked to, and leaves; a bucket ends when the rest of it is one component. So no pair that could join two
+    components is left out.
     """
     lead = buckets.groupBy("bucket").agg(F.min("set_id").alias("leader"))
     met = buckets.join(lead, "bucket").where("set_id <> leader").groupBy("set_id", "leader").agg(F.count(F.lit(1)).alias("times"))
     best = met.groupBy("set_id").agg(F.max(F.struct("times", (-F.col("leader")).alias("leader"))).alias("x"))
     first = best.select(F.col("set_id").alias("src"), (-F.col("x.leader")).alias("dst"))
     found = cut(similar(first, items, threshold, as_set, likely), "set-links")
-    state, limit = _open(buckets.join(items.select("set_id", "n"), "set_id"), found), _FIRST_LEADERS
+    limit, state = _FIRST_LEADERS, buckets.join(items.select("set_id", "n"), "set_id")
     while True:
+        now = cut(connected(found, node="set_id"), "set-classes")
+        state = _open(state, now)
         rank = F.row_number().over(Window.partitionBy("bucket").orderBy("set_id"))
         leaders = state.select("bucket", "set_id", "n", "class", rank.alias("rank")).where(F.col("rank") <= limit)
         leaders = cut(leaders.select("bucket", F.col("set_id").alias("leader"), F.col("n").alias("m"), F.col("class").alias("of")), "set-leaders")
         if leaders.isEmpty():
-            return found
+            return now
         near = F.least("n", "m") >= threshold * F.greatest("n", "m") - 1e-9
         met = state.join(leaders, "bucket").where((F.col("class") != F.col("of")) & near)
         pairs = met.select(F.greatest("set_id", "leader").alias("src"), F.least("set_id", "leader").alias("dst")).distinct()
-        found = found.unionByName(cut(similar(pairs, items, threshold, as_set, likely), "set-links"))
+        # Links within the classes so far stand for all links that made them.
+        chains = now.where("set_id <> component_id").select(F.col("set_id").alias("src"), F.col("component_id").alias("dst"))
+        found = chains.unionByName(cut(similar(pairs, items, threshold, as_set, likely), "set-links"))
         led = leaders.select("bucket", F.col("leader").alias("set_id"))
-        following = _open(state.drop("class").join(led, ["bucket", "set_id"], "left_anti"), found)
+        following = cut(state.drop("class").join(led, ["bucket", "set_id"], "left_anti"), "set-state")
         discard(leaders)
         discard(state)
         state = following
         limit *= _GROWTH
 
 
-def _open(rows: DataFrame, found: DataFrame) -> DataFrame:
+def _open(rows: DataFrame, now: DataFrame) -> DataFrame:
     """The rows (bucket, set_id, n) of buckets that hold several components, with the component: class."""
-    classes = connected(found, node="set_id").withColumnRenamed("component_id", "class")
-    placed = cut(rows.join(classes, "set_id", "left").select("bucket", "set_id", "n", F.coalesce("class", "set_id").alias("class")), "set-state")
+    own = rows.join(now.withColumnRenamed("component_id", "class"), "set_id", "left").select("bucket", "set_id", "n", F.coalesce("class", "set_id").alias("class"))
+    placed = cut(own, "set-state")
     several = placed.groupBy("bucket").agg(F.min("class").alias("lo"), F.max("class").alias("hi")).where("lo <> hi").select("bucket")
     state = cut(placed.join(several, "bucket", "left_semi"), "set-state")
     discard(placed)
     return state
-
-
-def classes(buckets: DataFrame, items: DataFrame, threshold: float, as_set: Callable[[Column], Column] = lambda item: item, likely: Callable[[Column, Column], Column] | None = None) -> DataFrame:
-    """(set_id, component_id) of the sets that have a link; the id is the smallest set_id of the component."""
-    return connected(cut(links(buckets, items, threshold, as_set, likely), "all-links"), node="set_id")

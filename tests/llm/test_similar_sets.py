@@ -64,14 +64,9 @@ def test_links_join_sets_of_one_large_bucket(spark):
     items = cut(spark.createDataFrame([(i, sorted(s)) for i, s in sets.items()], "set_id long, item array<long>"))
     items = cut(items.withColumn("n", F.size("item")))
     buckets = cut(items.select(F.lit(1).cast("long").alias("bucket"), "set_id"))
-    found = {(r.src, r.dst) for r in similar_sets.links(buckets, items, 0.8).collect()}
-    assert all(len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b]) for a, b in found)
-    linked = {i: {i} for i in sets}
-    for a, b in found:
-        whole = linked[a] | linked[b]
-        for i in whole:
-            linked[i] = whole
-    assert {i: min(s) for i, s in linked.items()} == components(sets)
+    found = dict(similar_sets.classes(buckets, items, 0.8).collect())
+    truth = components(sets)
+    assert {i: found.get(i, i) for i in sets} == truth and all(list(truth.values()).count(truth[i]) > 1 for i in found)
 
 
 def test_op6_removes_similar_lines_of_any_length(spark, tmp_path):
