@@ -14,21 +14,34 @@ _FIRST_LEADERS = 4
 _GROWTH = 8
 
 
+def _both(pairs: DataFrame, items: DataFrame) -> DataFrame:
+    a = items.select(F.col("set_id").alias("src"), F.col("item").alias("a"), F.col("n").alias("na"))
+    b = items.select(F.col("set_id").alias("dst"), F.col("item").alias("b"), F.col("n").alias("nb"))
+    return pairs.join(a, "src").join(b, "dst")
+
+
 def similar(pairs: DataFrame, items: DataFrame, threshold: float, as_set: Callable[[Column], Column], likely: Callable[[Column, Column], Column] | None = None) -> DataFrame:
     """The rows (src, dst) of ``pairs`` whose sets' exact Jaccard similarity is ``threshold`` or more.
 
     ``items`` has set_id, item (of which ``as_set`` makes the array of elements; repeats don't count) and n, the set's size.
     ``likely`` is a cheaper condition that similar items meet.
     """
-    a = items.select(F.col("set_id").alias("src"), F.col("item").alias("a"), F.col("n").alias("na"))
-    b = items.select(F.col("set_id").alias("dst"), F.col("item").alias("b"), F.col("n").alias("nb"))
-    near = F.least("na", "nb") >= threshold * F.greatest("na", "nb") - 1e-9
-    both = pairs.join(a, "src").join(b, "dst").where(near)
+    both = _both(pairs, items).where(_sizes_fit(F.col("na"), F.col("nb"), threshold))
     both = both if likely is None else both.where(likely(F.col("a"), F.col("b")))
     shared = F.size(F.array_intersect(as_set(F.col("a")), as_set(F.col("b"))))
     return both.where(shared >= F.lit(threshold / (1 + threshold)) * (F.col("na") + F.col("nb")) - 1e-9).select("src", "dst")
 
 
+def jaccard(pairs: DataFrame, items: DataFrame, as_set: Callable[[Column], Column]) -> DataFrame:
+    """(src, dst, j): the exact Jaccard similarity of each pair."""
+    counted = _both(pairs, items).select("src", "dst", (F.col("na") + F.col("nb")).alias("total"), F.size(F.array_intersect(as_set(F.col("a")), as_set(F.col("b")))).alias("shared"))
+    return cut(counted, "set-overlaps").select("src", "dst", (F.col("shared") / (F.col("total") - F.col("shared"))).alias("j"))
+
+
+def _sizes_fit(n: Column, m: Column, threshold: float) -> Column:
+    return F.least(n, m) >= threshold * F.greatest(n, m) - 1e-9
+
+
 def classes(
     buckets: DataFrame,
     items: DataFrame,
@@ -40,12 +53,13 @@ def classes(
 
     The component's id is its smallest set_id. ``buckets`` has distinct rows (bucket, set_id); ``items`` as in
     :func:`similar`. First each set is compared with one other: of the smallest sets of its buckets the one that
-    it meets most often, so a group of near copies costs one comparison a set. Then, in rounds: the first
-    sets of a bucket that isn't one component yet (its leaders, found by a rank limit that works before the
-    exchange) are compared with all others of the bucket, except those that links of any bucket have already put
-    into the leader's component and those whose size rules the threshold out. A leader has met all it can be
-    linked to, and leaves; a bucket ends when the rest of it is one component. So no pair that could join two
-    components is left out.
+    it meets most often, so a group of near copies costs one comparison a set. Then, in rounds: the first sets of
+    a bucket that isn't one component yet (its leaders, found by a rank limit that works before the exchange)
+    are compared with the smallest set, the root, of each other component in the bucket, and with those other
+    members of it that this comparison leaves open. One less the Jaccard similarity is a metric: a member is out of
+    reach when its similarity to the root and the leader's differ by more than the threshold leaves. A leader has
+    then met all it can be linked to, and leaves; a bucket ends when the rest of it is one component. So no
+    pair that could join two components is left out.
     """
     lead = buckets.groupBy("bucket").agg(F.min("set_id").alias("leader"))
     met = buckets.join(lead, "bucket").where("set_id <> leader").groupBy("set_id", "leader").agg(F.count(F.lit(1)).alias("times"))
@@ -61,12 +75,22 @@ def classes(
         leaders = cut(leaders.select("bucket", F.col("set_id").alias("leader"), F.col("n").alias("m"), F.col("class").alias("of")), "set-leaders")
         if leaders.isEmpty():
             return now
-        near = F.least("n", "m") >= threshold * F.greatest("n", "m") - 1e-9
-        met = state.join(leaders, "bucket").where((F.col("class") != F.col("of")) & near)
-        pairs = met.select(F.greatest("set_id", "leader").alias("src"), F.least("set_id", "leader").alias("dst")).distinct()
+        slack = 1 - threshold + 1e-9
+        away = state.where("set_id <> class").select(F.col("set_id").alias("src"), F.col("class").alias("dst")).distinct()
+        to_root = jaccard(away, items, as_set).select(F.col("src").alias("set_id"), F.col("j").alias("to_root"))
+        is_root = F.col("set_id") == F.col("class")
+        present = state.groupBy("bucket", "class").agg(F.max((~is_root).cast("int")).alias("more"), F.max(F.when(is_root, F.col("n"))).alias("root_n"))
+        alone = (F.col("more") == 0) & ~_sizes_fit(F.col("root_n"), F.col("m"), threshold)
+        met = cut(leaders.join(present, "bucket").where((F.col("class") != F.col("of")) & ~alone).drop("root_n"), "set-met")
+        # The root needn't be in this bucket; its similarity counts all the same.
+        tried = cut(jaccard(met.select(F.col("leader").alias("src"), F.col("class").alias("dst")).distinct(), items, as_set), "set-tried")
+        open_ = met.where("more = 1").join(tried.select(F.col("src").alias("leader"), F.col("dst").alias("class"), "j"), ["leader", "class"]).where(F.col("j") < threshold - 1e-9)
+        members = state.where("set_id <> class").join(to_root, "set_id")
+        reach = (F.abs(F.col("to_root") - F.col("j")) <= slack) & _sizes_fit(F.col("n"), F.col("m"), threshold)
+        pairs = members.join(open_.drop("more", "of"), ["bucket", "class"]).where(reach).select(F.greatest("set_id", "leader").alias("src"), F.least("set_id", "leader").alias("dst")).distinct()
         # Links within the classes so far stand for all links that made them.
         chains = now.where("set_id <> component_id").select(F.col("set_id").alias("src"), F.col("component_id").alias("dst"))
-        found = chains.unionByName(cut(similar(pairs, items, threshold, as_set, likely), "set-links"))
+        found = chains.unionByName(tried.where(F.col("j") >= threshold - 1e-9).select("src", "dst")).unionByName(cut(similar(pairs, items, threshold, as_set, likely), "set-links"))
         led = leaders.select("bucket", F.col("leader").alias("set_id"))
         following = cut(state.drop("class").join(led, ["bucket", "set_id"], "left_anti"), "set-state")
         discard(leaders)
