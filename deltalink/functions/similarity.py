@@ -35,7 +35,7 @@ def agreement(fields: Iterable[str], levels: dict[int, int], null_equal: Iterabl
 
 def jaccard(a: Column, b: Column) -> Column:
     """floor(1e6 |a and b| / |a or b|) of two arrays of distinct values; two empty arrays have 0."""
-    both = F.size(F.array_intersect(a, b))
+    both = F.size(F.array_intersect(a, b)).cast("long")  # a million times a count of words is beyond an int
     either = F.size(a) + F.size(b) - both
     return F.when(either == 0, F.lit(0).cast("long")).otherwise(F.floor(UNIT * both / either).cast("long"))
 

@@ -165,6 +165,8 @@ def greedy_runs(assign: DataFrame, dg: DataFrame, nodes: DataFrame, edges: DataF
 def greedy(assign: DataFrame, dg: DataFrame, nodes: DataFrame, edges: DataFrame, engine: str = "queue", mode: str = "safe", seed: str = "scope", **params) -> DataFrame:
     """The local-change method; ``engine`` 'queue' works component by component, 'rounds' in joins over all of them."""
     if engine == "rounds":
+        if params.get("objective", "cc") != "cc":
+            raise ValueError("the rounds engine adds up gains, which holds for the penalty only")
         start = replace(assign, nodes, assign.limit(0))
         return greedy_rounds(start, edges, scope.direct(dg, edges, assign, nodes, mode), ops=params.get("ops", ("merge", "split", "move")))
     runs, start = greedy_runs(assign, dg, nodes, edges, mode, seed, **params)
@@ -178,7 +180,7 @@ def greedy_rounds(start: DataFrame, edges: DataFrame, queued: DataFrame, ops=("m
     one a split-out, for clusters with neither a move; keep an operation if it has the top (gain, hash) in
     every cluster it touches. Kept operations touch disjoint clusters, so their gains add and the penalty
     falls by at least one unit a round. Changed clusters are the next round's live ones. ``log`` gets
-    (round, operations kept, gain).
+    (round, operations kept, gain). It ends when no proposal is left around the live clusters.
     """
     assign = cut(start.select("record_id", "cluster_id"), "rounds")
     live = cut(assign.join(queued.select("record_id"), "record_id", "left_semi").select("cluster_id").distinct(), "rounds-live")
@@ -236,8 +238,9 @@ def greedy_rounds(start: DataFrame, edges: DataFrame, queued: DataFrame, ops=("m
         after = cut(after, "rounds-labels")
         names = after.groupBy("label").agg(F.min("record_id").alias("cluster_id"))
         following = cut(after.join(names, "label").select("record_id", "cluster_id"), "rounds")
-        # Live next: clusters of nodes in clusters that an operation touched.
-        changed = kept.select(F.explode(F.array("cu", "cv")).alias("cluster_id")).where("cluster_id is not null").distinct()
+        # Live next: clusters of nodes in clusters of any proposal. One that lost to another may be followed by a
+        # lesser one of its cluster, which nothing else would bring back.
+        changed = proposals.select(F.explode(F.array("cu", "cv")).alias("cluster_id")).where("cluster_id is not null").distinct()
         moved = assign.join(changed, "cluster_id", "left_semi").select("record_id")
         live_next = cut(following.join(moved, "record_id", "left_semi").select("cluster_id").distinct(), "rounds-live")
         discard(assign)

@@ -300,7 +300,8 @@ class Greedy:
         self.fresh = 0
         for c in clusters_of({v: label[v] for v in g.nodes}):
             self._make(set(c))
-        self.queue: deque[int] = deque()
+        self.queue: deque[int] = deque()  # may hold clusters that are gone; those in ``waiting`` count
+        self.waiting: set[int] = set()
         self.tied: set = set()  # nodes that made their one zero-gain move
         self.work = Work()
 
@@ -312,12 +313,12 @@ class Greedy:
         return self.fresh
 
     def _push(self, c: int) -> None:
-        if c in self.members and c not in self.queue:
+        if c in self.members and c not in self.waiting:
+            self.waiting.add(c)
             self.queue.append(c)
 
     def _drop(self, c: int) -> None:
-        if c in self.queue:
-            self.queue.remove(c)
+        self.waiting.discard(c)
 
     def labels(self) -> dict[int, int]:
         return named(self.members.values())
@@ -455,8 +456,11 @@ class Greedy:
         for v in start:
             if v in self.of:
                 self._push(self.of[v])
-        while self.queue and self.work.rounds < limit:
+        while self.waiting and self.work.rounds < limit:
             c = self.queue.popleft()
+            if c not in self.waiting:
+                continue
+            self.waiting.discard(c)
             self.work.rounds += 1
             self.work.nodes_touched += sorted(self.members[c])
             for op in self.ops:

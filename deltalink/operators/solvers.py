@@ -52,7 +52,10 @@ def solve_pieces(pieces: DataFrame, edges: DataFrame, solver: Callable, previous
 
 
 def exact(objective: str = "cc", cap: int = 10, fallback: Callable | None = None, **params) -> Callable:
-    """The exact optimum for graphs whose pieces have ``cap`` nodes at most, ``fallback`` (cautious) beyond."""
+    """The exact optimum for graphs whose pieces have ``cap`` nodes at most, ``fallback`` (cautious) beyond.
+
+    Whoever reports the result states the cap beside the sizes: a piece of more nodes isn't an exact optimum.
+    """
 
     def solver(g: local.Graph, old: dict) -> dict:
         if max((len(p) for p in g.pieces()), default=0) <= cap if objective == "cc" else len(g.nodes) <= cap:
@@ -83,17 +86,22 @@ def greedy_batch(**params) -> Callable:
     return lambda g, old: local.greedy(g, {v: v for v in g.nodes}, g.nodes, **params)[0]
 
 
-def batch(nodes: DataFrame, edges: DataFrame, solver: Callable, group_cap: int = 5000) -> DataFrame:
-    """F(D): every connected component solved; components of over ``group_cap`` nodes by pivot rounds instead."""
+def batch_marked(nodes: DataFrame, edges: DataFrame, solver: Callable, group_cap: int = 5000) -> DataFrame:
+    """F(D) with ``solved_by``: 'asked' where ``solver`` ran, 'pivot rounds' in components of over ``group_cap`` nodes."""
     parts = cut(connected(edges, nodes).withColumnRenamed("component_id", "piece_id"), "pieces")
     large = parts.groupBy("piece_id").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > group_cap).select("piece_id")
     large = cut(large, "large-pieces")
     if large.isEmpty():
-        return solve_pieces(parts, edges, solver)
+        return solve_pieces(parts, edges, solver).withColumn("solved_by", F.lit("asked"))
     small = parts.join(large, "piece_id", "left_anti")
     big = parts.join(large, "piece_id", "left_semi")
     inside = edges.join(big.select(F.col("record_id").alias("src")), "src", "left_semi")
-    return solve_pieces(small, edges, solver).unionByName(pivot_rounds(big, inside))
+    return solve_pieces(small, edges, solver).withColumn("solved_by", F.lit("asked")).unionByName(pivot_rounds(big, inside).withColumn("solved_by", F.lit("pivot rounds")))
+
+
+def batch(nodes: DataFrame, edges: DataFrame, solver: Callable, group_cap: int = 5000) -> DataFrame:
+    """F(D): every connected component solved, as :func:`batch_marked` says by what."""
+    return batch_marked(nodes, edges, solver, group_cap).drop("solved_by")
 
 
 def pivot_rounds(nodes: DataFrame, edges: DataFrame, cut_at: int = UNIT // 2, seed: int = 0, max_rounds: int = 1000) -> DataFrame:

@@ -321,6 +321,65 @@ ORACLES = {
         SELECT comp AS component_id, count(*) AS n, CAST(row_number() OVER (ORDER BY count(*) DESC, comp) AS INT) AS place FROM pc GROUP BY comp QUALIFY place <= 10""",
 }
 
+_ZERO = "SELECT 0::BIGINT AS merges, 0::BIGINT AS moves, 0::BIGINT AS splits"
+_PART_STATES = f"""{_PART3},
+        before_ AS (SELECT p_partkey AS record_id FROM part WHERE p_partkey % 10 <> 7),
+        after_ AS (SELECT p_partkey AS record_id FROM part WHERE p_partkey % 10 <> 3),
+        b_e AS (SELECT src, dst, w FROM part_e WHERE src % 10 <> 7 AND dst % 10 <> 7 AND (src + dst) % 3 <> 0),
+        a_e AS (SELECT src, dst, w FROM part_e WHERE src % 10 <> 3 AND dst % 10 <> 3 AND (src + dst) % 7 <> 0),
+        bc AS (SELECT p_partkey AS record_id, min(p_partkey) OVER (PARTITION BY p_name, p_brand) AS comp FROM part WHERE p_partkey % 10 <> 7)"""
+_PART_SCOPES = f"WITH RECURSIVE {_PART_STATES}, {_CHANGE}, " + _SCOPES[_SCOPES.index("ac_h AS"):]
+_PART_CLOSURE = _PART_SCOPES + """,
+        seeds AS (SELECT record_id FROM after_ WHERE record_id IN (SELECT src FROM changes UNION SELECT dst FROM changes) OR record_id % 10 = 7),
+        hit AS (SELECT record_id FROM ac WHERE comp IN (SELECT comp FROM ac JOIN seeds USING (record_id)))"""
+_PART_MONO = _PART_SCOPES + """,
+        hit AS (SELECT record_id FROM ac WHERE comp IN (SELECT comp FROM ac JOIN ends_ USING (record_id)) UNION SELECT record_id FROM rest)"""
+#: Components of the graph induced on the scope inside it, what is left of old clusters outside.
+_RELINKED = """,
+        in_e AS (SELECT src, dst FROM a_e WHERE src IN (SELECT record_id FROM hit) AND dst IN (SELECT record_id FROM hit)),
+        {inside},
+        labels_ AS (
+          SELECT record_id, 1 AS gen, comp AS c FROM ic UNION ALL
+          SELECT record_id, 0, comp FROM bc JOIN after_ USING (record_id) WHERE record_id NOT IN (SELECT record_id FROM hit))
+        SELECT record_id, min(record_id) OVER (PARTITION BY gen, c) AS cluster_id FROM labels_"""
+_RELINKED = _RELINKED.format(inside=_components("in_e", "hit", "ic").strip())
+ORACLES |= {
+    "closure_scope_part": _PART_CLOSURE + " SELECT record_id FROM hit",
+    "mono_scope_literal_part": _PART_MONO + " SELECT record_id FROM hit",
+    "mono_scope_safe_part": _PART_SCOPES + " SELECT record_id FROM ac WHERE comp IN (SELECT comp FROM ac JOIN (SELECT record_id FROM ends_ UNION SELECT record_id FROM rest) USING (record_id))",
+    "direct_scope_literal_part": _PART_SCOPES + ORACLES["direct_scope_literal"][len(_SCOPES):],
+    "direct_scope_safe_part": _PART_SCOPES + ORACLES["direct_scope_safe"][len(_SCOPES):],
+    "connected_part": _PART_CLOSURE + _RELINKED,
+    "mono_part": _PART_MONO + _RELINKED,
+    "greedy_rounds_dense": _ZERO,
+    "greedy_certificate_part": _ZERO,
+    "w4_vectors": _ZERO,
+    "solver_partitions_part": """SELECT solver, n AS records, n AS distinct_records, 0::BIGINT AS misnamed, 0::BIGINT AS across
+        FROM (SELECT count(*) AS n FROM part), unnest(['cautious', 'greedy', 'pivot', 'average', 'pivot rounds', 'average rounds']) AS u(solver)""",
+    "pivot_check_dense": "SELECT 0::BIGINT AS without_centre, count(*) AS records FROM part",
+    "graph_stats_docs": f"""WITH RECURSIVE {_ALL}, {_graph('d', 'docs')}, {_components('d_e', 'docs', 'dc')},
+        h AS (SELECT src AS x, dst AS y FROM d_e UNION ALL SELECT dst, src FROM d_e),
+        deg AS (SELECT record_id, count(y) AS d FROM docs LEFT JOIN h ON x = record_id GROUP BY record_id),
+        sub AS (SELECT comp, count(*) AS n FROM dc GROUP BY comp)
+        SELECT (SELECT count(*) FROM deg) AS nodes, round((SELECT avg(d) FROM deg), 6) AS avg_neighbours, (SELECT max(d) FROM deg) AS max_neighbours,
+               (SELECT count(*) FROM sub) AS clusters, round((SELECT avg(n) FROM sub), 6) AS avg_cluster, 0.0::DOUBLE AS avg_cluster_neighbours, 0::BIGINT AS max_cluster_neighbours,
+               (SELECT count(*) FROM sub) AS subgraphs, round((SELECT avg(n) FROM sub), 6) AS avg_subgraph, (SELECT max(n) FROM sub) AS max_subgraph""",
+    "w2_increments": """WITH o AS (
+          SELECT step, doc_id, row_number() OVER (PARTITION BY step ORDER BY CAST('0x' || substr(md5('out|' || step || '|' || doc_id), 1, 8) AS BIGINT), doc_id) AS place
+          FROM documents, unnest(range(1, 11)) AS s(step)),
+        gone AS (SELECT step, doc_id FROM o WHERE place <= pow(2, step - 1)),
+        n AS (
+          SELECT step, count(*) FILTER (WHERE doc_id NOT IN (SELECT doc_id FROM gone g WHERE g.step = gone.step - 1)) AS n_del FROM gone GROUP BY step),
+        i AS (SELECT step + 1 AS step, count(*) FILTER (WHERE doc_id NOT IN (SELECT doc_id FROM gone g WHERE g.step = gone.step + 1)) AS n_ins FROM gone GROUP BY step)
+        SELECT step, coalesce(n_ins, 0) AS n_ins, coalesce(n_del, 0) AS n_del FROM i FULL JOIN n USING (step) WHERE coalesce(n_ins, 0) + coalesce(n_del, 0) > 0""",
+    "w6_mentions": f"""WITH i AS (SELECT item_id, {_WORDS} AS w FROM (SELECT item_id, coalesce(text, '') AS text FROM benchmark)),
+        d AS (SELECT doc_id, {_WORDS} AS w FROM (SELECT doc_id, coalesce(text, '') AS text FROM documents)),
+        e AS (SELECT item_id, len(w) AS n, unnest(w) AS key FROM i), k AS (SELECT doc_id, unnest(w) AS key FROM d)
+        SELECT item_id, doc_id, count(*) AS found, CAST(any_value(n) AS BIGINT) AS words FROM e JOIN k USING (key) GROUP BY item_id, doc_id HAVING count(*) >= ceil(0.9 * any_value(n))""",
+}
+
+ORACLES["exact_docs"] = f"SELECT *, nodes <= 10 AS exact FROM ({ORACLES['exact_docs']})"
+
 
 def oracle_sql() -> dict:
     return dict(ORACLES)

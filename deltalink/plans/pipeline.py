@@ -97,7 +97,8 @@ def log_table(spark: SparkSession, rows: list[dict]) -> DataFrame:
 class Linker:
     """Keeps records, index, graph and clusters of a source up to date in versioned state.
 
-    ``apply`` is idempotent on the batch id: a batch that the metrics table already has is skipped.
+    ``apply`` is idempotent on the batch id: a batch that the metrics table already has is skipped. It writes the
+    buckets that the increment changed and no others.
     """
 
     def __init__(self, spark: SparkSession, spec: LinkSpec, state_dir: str, how: str = "greedy", solver: Callable | None = None, buckets: int = 8):
@@ -105,8 +106,8 @@ class Linker:
         self.solver = solver or solvers.cautious()
         self.state = VersionedState(spark, state_dir, buckets)
 
-    def _publish(self, records, index, edges, assign, metrics) -> int:
-        return self.state.publish({"records": records, "postings": index, "edges": edges, "assign": assign, "metrics": metrics})
+    def _publish(self, records, index, edges, assign, metrics, touched: dict | None = None) -> int:
+        return self.state.publish({"records": records, "postings": index, "edges": edges, "assign": assign, "metrics": metrics}, touched)
 
     def bootstrap(self, records: DataFrame) -> int:
         index = cut(simgraph.index_of(records, self.spec), "index")
@@ -135,7 +136,16 @@ class Linker:
         assign = cut(method(self.how, solver=self.solver)(read("assign"), dg, nodes, edges), "assign")
         counted = valid.agg(*[F.coalesce(F.sum((F.col("op") == op).cast("long")), F.lit(0)).alias(n) for op, n in (("I", "n_ins"), ("D", "n_del"), ("C", "n_chg"))])
         log = metrics.unionByName(counted.select(F.lit(batch_id).alias("batch_id"), "n_ins", "n_del", "n_chg"))
-        self._publish(named, blocking.live(marked), edges, assign, cut(log, "metrics"))
+        of, old_assign = self.state.buckets_of, read("assign")
+        moved = assign.join(old_assign, ["record_id", "cluster_id"], "left_anti").unionByName(old_assign.join(assign, ["record_id", "cluster_id"], "left_anti"))
+        key = self.spec.id_col
+        touched = {
+            "records": of("records", valid.select("record_id")) if key == "record_id" else None,
+            "postings": of("postings", marked.where("mark is not null").select("key")),
+            "edges": of("edges", dg.where("kind like 'edge%'").select("src")),
+            "assign": of("assign", moved.select("record_id")),
+        }
+        self._publish(named, blocking.live(marked), edges, assign, cut(log, "metrics"), {k: v for k, v in touched.items() if v is not None})
         return rejects
 
     def refresh(self) -> int:

@@ -12,7 +12,7 @@ from ..schema import UNIT
 from ..session import cut
 from ..sources.tables import load
 from ..streaming import feed
-from . import example, pipeline, synth, workloads
+from . import example, experiments, pipeline, synth, workloads
 from .workloads import remembered
 
 QUERIES: dict = {}
@@ -324,6 +324,66 @@ def direct_scope_safe(spark, sf_dir):
     return scope.direct(workloads.doc_change(spark, sf_dir), edges, _components_before(spark, sf_dir), nodes, "safe")
 
 
+# Parts under clusters of one name and brand, with edges that come, go and stay: here the scopes differ.
+
+
+def _part_increment(spark, sf_dir):
+    """(clusters before, change, nodes after, edges after)."""
+    whole = workloads.part_graph(spark, sf_dir, 3)
+    ends = lambda digit: (F.col("src") % 10 != digit) & (F.col("dst") % 10 != digit)
+    both = F.col("src") + F.col("dst")
+    old, new = whole.where(ends(7) & (both % 3 != 0)), whole.where(ends(3) & (both % 7 != 0))
+    nodes = workloads.part_nodes(spark, sf_dir)
+    before, after = nodes.where("record_id % 10 <> 7"), nodes.where("record_id % 10 <> 3")
+    names = load(spark, sf_dir, "part").where("p_partkey % 10 <> 7").select(F.col("p_partkey").cast("long").alias("record_id"), "p_name", "p_brand")
+    first = names.groupBy("p_name", "p_brand").agg(F.min("record_id").alias("cluster_id"))
+    assign = remembered(spark, sf_dir, "part-clusters-before", lambda: names.join(first, ["p_name", "p_brand"]).select("record_id", "cluster_id"))
+    return assign, remembered(spark, sf_dir, "part-change", lambda: pipeline.between(before, old, after, new)), after, new
+
+
+@query
+def closure_scope_part(spark, sf_dir):
+    _, dg, nodes, edges = _part_increment(spark, sf_dir)
+    return scope.connected_scope(dg, edges, nodes)
+
+
+@query
+def mono_scope_literal_part(spark, sf_dir):
+    assign, dg, nodes, edges = _part_increment(spark, sf_dir)
+    return scope.monotone(dg, edges, assign, nodes, "literal")
+
+
+@query
+def mono_scope_safe_part(spark, sf_dir):
+    assign, dg, nodes, edges = _part_increment(spark, sf_dir)
+    return scope.monotone(dg, edges, assign, nodes, "safe")
+
+
+@query
+def direct_scope_literal_part(spark, sf_dir):
+    assign, dg, nodes, edges = _part_increment(spark, sf_dir)
+    return scope.direct(dg, edges, assign, nodes, "literal")
+
+
+@query
+def direct_scope_safe_part(spark, sf_dir):
+    assign, dg, nodes, edges = _part_increment(spark, sf_dir)
+    return scope.direct(dg, edges, assign, nodes, "safe")
+
+
+@query
+def connected_part(spark, sf_dir):
+    """Single link as the method, so that the result is the components within the scope and the old clusters outside."""
+    assign, dg, nodes, edges = _part_increment(spark, sf_dir)
+    return incremental.connected_component(assign, dg, nodes, edges, solvers.agglomerative("single"))
+
+
+@query
+def mono_part(spark, sf_dir):
+    assign, dg, nodes, edges = _part_increment(spark, sf_dir)
+    return incremental.mono_connected(assign, dg, nodes, edges, solvers.agglomerative("single"), "literal")
+
+
 # --- objectives --------------------------------------------------------------------------------------------
 
 
@@ -416,7 +476,7 @@ def _by_component(assign: DataFrame, edges: DataFrame, nodes: DataFrame) -> Data
 @query
 def exact_docs(spark, sf_dir):
     nodes, edges = _nodes(workloads.doc_records(spark, sf_dir)), workloads.doc_graph(spark, sf_dir)
-    return _by_component(cut(solvers.batch(nodes, edges, solvers.exact()), "exact"), edges, nodes)
+    return _by_component(cut(solvers.batch(nodes, edges, solvers.exact(cap=10)), "exact"), edges, nodes).withColumn("exact", F.col("nodes") <= 10)
 
 
 def _summary(assign: DataFrame, edges: DataFrame) -> DataFrame:
@@ -427,7 +487,7 @@ def _summary(assign: DataFrame, edges: DataFrame) -> DataFrame:
 
 def _on_parts(spark, sf_dir, solver):
     nodes, edges = workloads.part_nodes(spark, sf_dir), workloads.part_graph(spark, sf_dir, 3)
-    return cut(solvers.batch(nodes, edges, solver), "part-clusters"), edges
+    return cut(solvers.batch_marked(nodes, edges, solver), "part-clusters"), edges
 
 
 @query
@@ -563,12 +623,47 @@ def explored_docs(spark, sf_dir):
 
 @query
 def greedy_rounds_dense(spark, sf_dir):
-    """Rounds of conflict-free operations from singletons on a small dense graph of one component."""
-    few = workloads.part_nodes(spark, sf_dir).where("record_id % 8 = 0")
-    edges = workloads.part_graph(spark, sf_dir, 2)
-    edges = cut(edges.join(few.select(F.col("record_id").alias("src")), "src", "left_semi").join(few.select(F.col("record_id").alias("dst")), "dst", "left_semi"), "dense")
-    start = few.select("record_id", F.col("record_id").alias("cluster_id"))
-    return measures.certificate(edges, incremental.greedy_rounds(start, edges, few))
+    """Rounds of conflict-free operations from singletons on the graph of parts that agree in three fields."""
+    nodes, edges = workloads.part_nodes(spark, sf_dir), workloads.part_graph(spark, sf_dir, 3)
+    start = nodes.select("record_id", F.col("record_id").alias("cluster_id"))
+    return measures.certificate(edges, incremental.greedy_rounds(start, edges, nodes))
+
+
+@query
+def greedy_certificate_part(spark, sf_dir):
+    """The queue engine from singletons leaves no improving merge, move or split-out."""
+    assign, edges = _on_parts(spark, sf_dir, solvers.greedy_batch())
+    return measures.certificate(edges, assign)
+
+
+@query
+def solver_partitions_part(spark, sf_dir):
+    """Of every batch solver: records, distinct records, clusters whose id isn't their smallest member, clusters across components."""
+    nodes, edges = workloads.part_nodes(spark, sf_dir), workloads.part_graph(spark, sf_dir, 3)
+    parts = cut(connected(edges, nodes), "parts")
+    solved = {name: solvers.batch(nodes, edges, s) for name, s in (("cautious", solvers.cautious()), ("greedy", solvers.greedy_batch()), ("pivot", solvers.pivot_local()), ("average", solvers.agglomerative("average", UNIT // 2)))}
+    solved |= {"pivot rounds": solvers.pivot_rounds(nodes, edges), "average rounds": solvers.average_link(nodes, edges, UNIT // 2)}
+    out = None
+    for name, assign in solved.items():
+        by = assign.join(parts, "record_id").groupBy("cluster_id").agg(F.count(F.lit(1)).alias("n"), F.count_distinct("record_id").alias("d"), F.min("record_id").alias("low"), F.count_distinct("component_id").alias("k"))
+        row = by.agg(F.sum("n").alias("records"), F.sum("d").alias("distinct_records"), F.sum((F.col("low") != F.col("cluster_id")).cast("long")).alias("misnamed"), F.sum((F.col("k") > 1).cast("long")).alias("across"))
+        row = row.select(F.lit(name).alias("solver"), "records", "distinct_records", "misnamed", "across")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+@query
+def pivot_check_dense(spark, sf_dir):
+    """Pivots have no strong edge between them, and every other record has one to its cluster's pivot: violations of both."""
+    nodes, edges = workloads.part_nodes(spark, sf_dir), workloads.part_graph(spark, sf_dir, 2)
+    assign = cut(solvers.pivot_rounds(nodes, edges), "pivot")
+    placed = objectives.with_clusters(edges.where(F.col("w") >= UNIT // 2), assign)
+    half = placed.select(F.col("src").alias("record_id"), "cu", "cv", F.col("dst").alias("nbr")).unionByName(placed.select(F.col("dst").alias("record_id"), F.col("cv").alias("cu"), F.col("cu").alias("cv"), F.col("src").alias("nbr")))
+    # A cluster is a pivot and neighbours of it: some member has strong edges to all the others.
+    reach = half.where("cu = cv").groupBy("cu", "record_id").agg(F.count_distinct("nbr").alias("d"))
+    best = reach.groupBy(F.col("cu").alias("cluster_id")).agg(F.max("d").alias("d"))
+    sizes = assign.groupBy("cluster_id").agg(F.count(F.lit(1)).alias("n"))
+    return sizes.join(best, "cluster_id", "left").agg(F.sum((F.col("n") - 1 > F.coalesce("d", F.lit(0))).cast("long")).alias("without_centre"), F.sum("n").alias("records"))
 
 
 @query
@@ -668,91 +763,58 @@ def largest_clusters(spark, sf_dir):
 # --- experiments -------------------------------------------------------------------------------------------
 
 
-def _log(spark, rows) -> DataFrame:
-    return pipeline.log_table(spark, rows)
-
-
-def _states_by_membership(nodes_at: list[DataFrame], edges: DataFrame) -> list[tuple[DataFrame, DataFrame]]:
-    out = []
-    for n in nodes_at:
-        n = cut(n.select("record_id"), "state-nodes")
-        inner = edges.join(n.select(F.col("record_id").alias("src")), "src", "left_semi").join(n.select(F.col("record_id").alias("dst")), "dst", "left_semi")
-        out.append((n, cut(inner, "state-edges")))
-    return out
-
-
-def publication_states(spark, sf_dir, rounds: int = 3, dense: bool = False):
-    if dense:
-        records, edges = workloads.part_nodes(spark, sf_dir), workloads.part_graph(spark, sf_dir, 2)
-    else:
-        records, edges = _nodes(workloads.doc_records(spark, sf_dir)), workloads.doc_graph(spark, sf_dir)
-    out = cut(workloads.doubling_removals(records, rounds), "removed")
-    at = [records] + [records.join(out.where(F.col("step") == i).select("record_id"), "record_id", "left_anti") for i in range(1, rounds + 1)] + [records]
-    return _states_by_membership(at, edges)
-
-
-def generated_states(spark, sf_dir, theta=0.8, d=9, m=3, n_ins=None, n_del=None, steps=2):
-    records = workloads.generated(spark, sf_dir, d=d, m=m)
-    total = records.count()
-    n_ins = max(1, total // 20) if n_ins is None else n_ins
-    n_del = max(1, total // 40) if n_del is None else n_del
-    when = cut(workloads.arrivals(records, total // 2, n_ins, n_del, steps), "arrivals")
-    edges = workloads.generated_graph(spark, sf_dir, theta, d=d, m=m)
-    at = [when.where((F.col("enters") <= t) & (F.col("leaves").isNull() | (F.col("leaves") > t))) for t in range(steps + 1)]
-    return _states_by_membership(at, edges), records.select("record_id", "gold_id")
-
-
-def _compare(states, names, gold=None, mode="cont", label=None) -> list[dict]:
-    """Several methods over the same states from one batch result; rows carry ``label`` for the mode, if given."""
-    start = cut(incremental.batch(*states[0], solvers.cautious()), "start")
-    out = [r for name in names for r in pipeline.run(states, name, mode, gold=gold, start=start)]
-    return [r | {"mode": label} for r in out] if label else out
+def _experiment(name: str, f, doc: str):
+    f.__name__, f.__doc__ = name, doc
+    QUERIES[name] = f
 
 
-@query
-def w1_listings(spark, sf_dir):
-    """A monthly increment of listings under the baseline and the incremental methods."""
-    shots = [cut(workloads.listing_snapshot(spark, sf_dir, m), "snapshot") for m in (60, 61)]
-    states = [(_nodes(s), cut(simgraph.build(s, workloads.listing_spec()), "listing-edges")) for s in shots]
-    gold = shots[-1].select("record_id", "gold_id")
-    return _log(spark, _compare(states, ("naive", "connected", "greedy"), gold))
-
-
-@query
-def w2_publications(spark, sf_dir):
-    """One removal and its restoration, going on from each method's own result."""
-    return _log(spark, _compare(publication_states(spark, sf_dir, rounds=1), ("batch", "naive", "connected", "iterative", "greedy")))
-
-
-@query
-def w2_publications_reset(spark, sf_dir):
-    return _log(spark, _compare(publication_states(spark, sf_dir, rounds=1), ("naive", "greedy"), mode="reset"))
+_LOGS = {
+    "w1_listings": (experiments.listings_log, "Every monthly increment, all methods, going on and from batch results."),
+    "w1_listings_db": (lambda s, d: experiments.listings_log(s, d, "db"), "The same under the index, judged within components."),
+    "w2_publications": (experiments.publications_log, "Ten doubling removals and the last restoration, sparse graph."),
+    "w2_dense": (experiments.dense_log, "The same on the dense graph, which is one component."),
+    "w3_generated": (experiments.generated_log, "Ten increments of inserts and deletes of generated duplicates."),
+    "w3_theta": (experiments.theta_log, "Seven thresholds."),
+    "w3_duplicates": (experiments.duplicates_log, "One to nine duplicates a record."),
+    "w3_edits": (experiments.edits_log, "One to five edits a field."),
+    "w3_inserts": (experiments.inserts_log, "Ten sizes of insert-only increments."),
+    "w3_insert_only_delete_only": (experiments.one_way_log, "Inserts only and deletes only."),
+}
+for _name, (_make, _doc) in _LOGS.items():
+    _experiment(_name, lambda spark, sf_dir, make=_make: experiments.timeless(make(spark, sf_dir)), _doc)
+    _experiment(f"{_name}_summary", lambda spark, sf_dir, make=_make: experiments.summary(make(spark, sf_dir)), f"Means. {_doc}")
+_experiment("improvement_listings", lambda s, d: experiments.times(experiments.listings_log(s, d)), "Seconds and improvements by method and mode.")
+_experiment("improvement_publications", lambda s, d: experiments.times(experiments.publications_log(s, d)), "Seconds and improvements by method and mode.")
+_experiment("win_share_listings", lambda s, d: experiments.win_shares(experiments.listings_log(s, d)), "Win shares by update size.")
+_experiment("win_share_listings_db", lambda s, d: experiments.win_shares(experiments.listings_log(s, d, "db")), "Win shares by update size, index.")
+_experiment("work_listings", lambda s, d: experiments.work(experiments.listings_log(s, d)), "Nodes, edges, iterations and operations an increment.")
+_experiment("work_generated", lambda s, d: experiments.work(experiments.generated_log(s, d)), "Nodes, edges, iterations and operations an increment.")
+_experiment("growth_duplicates", lambda s, d: experiments.growth(experiments.duplicates_log(s, d), "d=1", "d=9"), "Growth from one to nine duplicates.")
+_experiment("growth_one_way", lambda s, d: experiments.growth(experiments.one_way_log(s, d), "delete-only", "insert-only"), "Inserts against deletes.")
 
 
 @query
-def w3_generated(spark, sf_dir):
-    """One increment of inserts and deletes of generated duplicates."""
-    states, gold = generated_states(spark, sf_dir, steps=1)
-    return _log(spark, _compare(states, ("naive", "connected", "iterative", "greedy"), gold))
+def w2_increments(spark, sf_dir):
+    """What each removal step takes out and brings back."""
+    spans, _, steps = experiments.removal_history(spark, sf_dir)
+    comes = spans.where("enters > 0").groupBy(F.col("enters").alias("step")).agg(F.count(F.lit(1)).alias("n_ins"))
+    goes = spans.where("leaves is not null").groupBy(F.col("leaves").alias("step")).agg(F.count(F.lit(1)).alias("n_del"))
+    return comes.join(goes, "step", "full_outer").select("step", F.coalesce("n_ins", F.lit(0)).cast("long").alias("n_ins"), F.coalesce("n_del", F.lit(0)).cast("long").alias("n_del"))
 
 
 @query
-def w3_theta(spark, sf_dir):
-    """F and penalty of the component and the local-change method at a low and a high threshold."""
-    out = []
-    for theta in (0.75, 0.95):
-        states, gold = generated_states(spark, sf_dir, theta, steps=1)
-        out += _compare(states, ("connected", "greedy"), gold, label=f"theta={theta}")
-    return _log(spark, out)
+def w4_vectors(spark, sf_dir):
+    """Clusters of vectors: local changes from singletons, on edges of a cosine similarity."""
+    edges = workloads.vector_graph(spark, sf_dir)
+    nodes = load(spark, sf_dir, "embeddings").select(F.col("vec_id").cast("long").alias("record_id"))
+    start = nodes.select("record_id", F.col("record_id").alias("cluster_id"))
+    return measures.certificate(edges, cut(incremental.greedy_rounds(start, edges, nodes), "vector-clusters"))
 
 
 @query
-def w3_insert_only_delete_only(spark, sf_dir):
-    out = []
-    for label, n_ins, n_del in (("insert-only", None, 0), ("delete-only", 0, None)):
-        states, gold = generated_states(spark, sf_dir, n_ins=n_ins, n_del=n_del, steps=1)
-        out += _compare(states, ("naive", "greedy"), gold, label=label)
-    return _log(spark, out)
+def w6_mentions(spark, sf_dir):
+    """Benchmark passages and the documents that mention them: words of the passage found in the document, at least nine tenths."""
+    return workloads.mentions(spark, sf_dir)
 
 
 def queries() -> dict:

@@ -131,12 +131,12 @@ def listings(spark: SparkSession, sf_dir: str, life: int = 24) -> DataFrame:
     return alive.groupBy("month", "record_id", "gold_id").agg(F.max_by("band", F.struct("ordered", "key")).alias("band"))
 
 
-def listing_texts(snapshot: DataFrame, customer: DataFrame, nation: DataFrame) -> DataFrame:
+def listing_texts(snapshot: DataFrame, customer: DataFrame, nation: DataFrame, more: tuple[str, ...] = ()) -> DataFrame:
     """A snapshot's records with their text fields: the entity's, with edits that depend on the listing and its band."""
     base = synth.originals(customer, nation)
     k, b = F.col("record_id"), F.col("band")
     changed = lambda f: F.when(synth.number("touch", f, k, b) % 3 == 0, synth.corrupt(F.col(f), 1, "list", f, k, b)).otherwise(F.col(f))
-    return snapshot.join(base, "gold_id").select("record_id", "gold_id", *[changed(f).alias(f) for f in ("name", "street", "phone")], "city")
+    return snapshot.join(base, "gold_id").select("record_id", "gold_id", *[changed(f).alias(f) for f in ("name", "street", "phone")], "city", *more)
 
 
 def listing_snapshot(spark: SparkSession, sf_dir: str, month: int) -> DataFrame:
@@ -195,19 +195,52 @@ def generated_graph(spark: SparkSession, sf_dir: str, theta: float = 0.7, count:
 
 def arrivals(records: DataFrame, initial: int, n_ins: int, n_del: int, steps: int) -> DataFrame:
     """(record_id, enters, leaves): increments of hashed choice; enters 0 is the initial set, leaves null is never."""
-    placed = records.select("record_id", F.row_number().over(Window.orderBy("arrival", "record_id")).alias("place"))
+    placed = ranked(records.select("record_id", "arrival"), "arrival", "record_id")
     enters = F.when(F.col("place") <= initial, 0).otherwise(F.ceil((F.col("place") - initial) / n_ins) if n_ins else F.lit(steps + 1))
     leaves = F.ceil(F.col("place") / n_del) if n_del else F.lit(None)
     leaves = F.when((F.col("place") <= initial) & (leaves <= steps), leaves)
     return placed.select("record_id", enters.cast("int").alias("enters"), leaves.cast("int").alias("leaves")).where(F.col("enters") <= steps)
 
 
+def ranked(df: DataFrame, *order: str) -> DataFrame:
+    """``df`` with ``place``, its rank from 1 in a total order: ranges are sorted apart, and a range's start is the sum of
+    the ranges before it (one row a range goes to the driver's side of the join)."""
+    parts = cut(df.repartitionByRange(*order).withColumn("range", F.spark_partition_id()), "ranges")
+    before = parts.groupBy("range").agg(F.count(F.lit(1)).alias("n"))
+    before = before.select("range", F.coalesce(F.sum("n").over(Window.orderBy("range").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("before"))
+    inside = F.row_number().over(Window.partitionBy("range").orderBy(*order))
+    return parts.withColumn("inside", inside).join(F.broadcast(before), "range").withColumn("place", F.col("before") + F.col("inside")).drop("range", "inside", "before")
+
+
 def doubling_removals(records: DataFrame, rounds: int) -> DataFrame:
-    """(record_id, rank): step i removes the records of rank under 2^(i-1) in a hashed order of that step.
+    """(step, record_id): step i is without the first 2^(i-1) records in a hashed order of that step; a last step has no rows."""
+    out = None
+    for step in range(1, rounds + 1):
+        h = synth.number("out", F.lit(step), F.col("record_id"))
+        first = records.select("record_id", h.alias("h")).orderBy("h", "record_id").limit(1 << (step - 1))
+        first = first.select(F.lit(step).alias("step"), "record_id")
+        out = first if out is None else out.unionByName(first)
+    return out
+
+
+# --- mentions of one source in another ---------------------------------------------------------------------
+
+
+def mentions(spark: SparkSession, sf_dir: str, share: float = 0.9) -> DataFrame:
+    """(item_id, doc_id, found, words): passages whose distinct words a document holds to ``share`` at least.
 
-    Rows (step, record_id) of what is out during a step; a last step has no rows.
+    A passage is short and a document long, so the measure is containment. A document with that share of a
+    passage's words holds one of its rarest ``1 - share`` of words and one more: only these are looked up, so frequent
+    words never meet, and the count is verified on all words.
     """
-    step = F.explode(F.sequence(F.lit(1), F.lit(rounds))).alias("step")
-    hashed = records.select("record_id", step).withColumn("h", synth.number("out", F.col("step"), F.col("record_id")))
-    ranked = hashed.withColumn("rank", F.row_number().over(Window.partitionBy("step").orderBy("h", "record_id")))
-    return ranked.where("rank <= power(2, step - 1)").select("step", "record_id")
+    words = lambda c: blocking.words(F.coalesce(F.col(c), F.lit("")))
+    items = load(spark, sf_dir, "benchmark").select("item_id", words("text").alias("own")).where("size(own) > 0")
+    docs = load(spark, sf_dir, "documents").select("doc_id", words("text").alias("held"))
+    held = docs.select("doc_id", F.explode("held").alias("key"))
+    df = held.groupBy("key").agg(F.count(F.lit(1)).alias("df"))
+    own = items.select("item_id", F.size("own").alias("words"), F.explode("own").alias("key")).join(df, "key", "left")
+    rare = F.row_number().over(Window.partitionBy("item_id").orderBy(F.coalesce("df", F.lit(0)), "key"))
+    looked_up = own.withColumn("rank", rare).where(F.col("rank") <= F.col("words") - F.ceil(share * F.col("words")) + 1)
+    met = looked_up.select("item_id", "key").join(held, "key").select("item_id", "doc_id").distinct()
+    counted = met.join(items, "item_id").join(docs, "doc_id").select("item_id", "doc_id", F.size(F.array_intersect("own", "held")).cast("long").alias("found"), F.size("own").cast("long").alias("words"))
+    return counted.where(F.col("found") >= F.ceil(share * F.col("words")))

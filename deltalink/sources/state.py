@@ -1,7 +1,9 @@
-"""Versioned state on plain Parquet: one folder a version and a pointer that is written last."""
+"""Versioned state on plain Parquet: a version is a list of bucket folders, published by a marker that is written last."""
 
 from __future__ import annotations
 
+import json
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -10,11 +12,12 @@ _KEY = {"records": "record_id", "postings": "key", "edges": "src", "assign": "re
 
 
 class VersionedState:
-    """Tables of a linker by version; a version is visible once the pointer names it.
+    """Tables of a linker by version, hash-bucketed on their join key.
 
-    A single writer publishes version n + 1 after all its tables are written, so a failed step leaves the old
-    version in force, and its orphan folder is overwritten by the next attempt. Tables are hash-bucketed on
-    their join key (a ``bucket`` folder column), so a reader can prune to touched buckets.
+    Version n has its own folder with the buckets that differ from version n - 1, and a manifest that names the
+    version of each bucket's folder (buckets x tables entries, whatever the data). A version exists once its marker
+    does: markers are numbered and never replaced, so a crash at any moment leaves the last whole version in force.
+    Orphan folders are overwritten by the next attempt. There is a single writer.
     """
 
     def __init__(self, spark: SparkSession, path: str, buckets: int = 8):
@@ -26,35 +29,71 @@ class VersionedState:
         return p.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()), p
 
     def current(self) -> int | None:
-        fs, p = self._fs(f"{self.path}/_CURRENT")
+        fs, p = self._fs(f"{self.path}/_versions")
         if not fs.exists(p):
             return None
-        return int(self.spark.read.text(f"{self.path}/_CURRENT").first()[0])
+        done = [int(x.getPath().getName()) for x in fs.listStatus(p) if fs.exists(self._fs(f"{x.getPath()}/_SUCCESS")[1])]
+        return max(done, default=None)
+
+    def _manifest(self, version: int | None) -> dict[str, dict[str, int]]:
+        if version is None:
+            return {}
+        return json.loads(self.spark.read.text(f"{self.path}/_versions/{version}", wholetext=True).first()[0])
+
+    def bucket_of(self, name: str, key=None):
+        return F.pmod(F.xxhash64(key or _KEY[name]), F.lit(self.buckets)).cast("int")
 
-    def publish(self, tables: dict[str, DataFrame]) -> int:
-        version = (self.current() or 0) + 1
+    def publish(self, tables: dict[str, DataFrame], touched: dict[str, set[int]] | None = None) -> int:
+        """A new version. ``touched`` names the buckets of a table that may differ from the version before; a table
+        that it doesn't name is written whole."""
+        before = self.current()
+        version = (before or 0) + 1
+        manifest = self._manifest(before)
         for name, df in tables.items():
-            key = _KEY.get(name)
             at = f"{self.path}/v={version}/{name}"
-            if key in df.columns:
-                df = df.withColumn("bucket", F.pmod(F.xxhash64(key), F.lit(self.buckets)).cast("int")).repartition("bucket")
-                df.write.mode("overwrite").partitionBy("bucket").parquet(at)
-            else:
+            if name not in _KEY:
                 df.write.mode("overwrite").parquet(at)
-        fs, tmp = self._fs(f"{self.path}/_NEXT")
-        self.spark.range(1).select(F.lit(str(version)).alias("value")).coalesce(1).write.mode("overwrite").text(f"{self.path}/_NEXT")
-        _, cur = self._fs(f"{self.path}/_CURRENT")
-        fs.delete(cur, True)
-        fs.rename(tmp, cur)
+                manifest[name] = {"*": version}
+                continue
+            only = (touched or {}).get(name) if name in manifest else None
+            df = df.withColumn("bucket", self.bucket_of(name))
+            if only is not None:
+                df = df.where(F.col("bucket").isin(sorted(only)))
+            df.repartition("bucket").write.mode("overwrite").partitionBy("bucket").parquet(at)
+            manifest[name] = dict(manifest.get(name, {})) if only is not None else {}
+            fs, p = self._fs(at)
+            written = {x.getPath().getName().partition("=")[2] for x in fs.listStatus(p) if x.getPath().getName().startswith("bucket=")}
+            for b in map(str, range(self.buckets) if only is None else only):
+                manifest[name].pop(b, None)
+                if b in written:
+                    manifest[name][b] = version
+            manifest[name]["schema"] = df.drop("bucket").schema.json()
+        text = self.spark.range(1).select(F.lit(json.dumps(manifest)).alias("value"))
+        text.coalesce(1).write.mode("overwrite").text(f"{self.path}/_versions/{version}")
         return version
 
-    def read(self, name: str, version: int | None = None) -> DataFrame:
-        version = version or self.current()
-        return self.spark.read.parquet(f"{self.path}/v={version}/{name}").drop("bucket")
+    def written(self, version: int) -> dict[str, int]:
+        """How many bucket folders of each table a version brought."""
+        return {name: sum(v == version for v in of.values()) for name, of in self._manifest(version).items()}
+
+    def read(self, name: str, version: int | None = None, buckets: set[int] | None = None) -> DataFrame:
+        """A table, or only some of its buckets."""
+        of = self._manifest(version or self.current())[name]
+        if "*" in of:
+            return self.spark.read.parquet(f"{self.path}/v={of['*']}/{name}")
+        from pyspark.sql.types import StructType
+
+        schema = StructType.fromJson(json.loads(of["schema"]))
+        paths = [f"{self.path}/v={v}/{name}/bucket={b}" for b, v in sorted(of.items()) if b != "schema" and (buckets is None or int(b) in buckets)]
+        if not paths:
+            return self.spark.createDataFrame([], schema)
+        return self.spark.read.schema(schema).parquet(*paths)
 
     def touched(self, name: str, keys: DataFrame, version: int | None = None) -> DataFrame:
-        """The rows with one of the keys, from the buckets they fall in (dynamic partition pruning on ``bucket``)."""
+        """The rows with one of the keys, from the buckets that these fall in."""
         key = _KEY[name]
-        version = version or self.current()
-        wanted = keys.select(key, F.pmod(F.xxhash64(key), F.lit(self.buckets)).cast("int").alias("bucket"))
-        return self.spark.read.parquet(f"{self.path}/v={version}/{name}").join(wanted, ["bucket", key], "left_semi").drop("bucket")
+        return self.read(name, version, self.buckets_of(name, keys)).join(keys.select(key).distinct(), key, "left_semi")
+
+    def buckets_of(self, name: str, keys: DataFrame) -> set[int]:
+        """The buckets that some keys fall in: at most all of them, whatever the number of keys."""
+        return {r[0] for r in keys.select(self.bucket_of(name).alias("b")).distinct().collect()}

@@ -89,15 +89,27 @@ def start(apply: Callable[[DataFrame, int], DataFrame], deltas: DataFrame, check
     """Run a linker over a stream of operations: each micro-batch is one increment, applied once by its batch id.
 
     ``deltas`` has op, record_id, ts and new values; repeats of (record_id, op, ts) within the watermark go
-    once. Of several operations on a record in a micro-batch the latest stands.
+    once. Several operations on a record in a micro-batch are folded into the one that has their effect.
     """
 
     def batch(df: DataFrame, batch_id: int) -> None:
-        values = [c for c in df.columns if c != "record_id"]
-        latest = df.groupBy("record_id").agg(F.max_by(F.struct(*values), "ts").alias("x")).select("record_id", "x.*")
-        bad = apply(latest.drop("ts"), batch_id + 1)
+        bad = apply(folded(df).drop("ts"), batch_id + 1)
         if rejects is not None:
             bad.withColumn("batch_id", F.lit(batch_id + 1)).write.mode("append").parquet(rejects)
 
     once = deltas.withWatermark("ts", watermark).dropDuplicatesWithinWatermark(["record_id", "op", "ts"])
     return once.writeStream.foreachBatch(batch).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+
+
+def folded(operations: DataFrame) -> DataFrame:
+    """One operation per record with the effect of all of its operations in the order of ts.
+
+    A delete and an insert after it are a change, an insert and a delete after it nothing, an insert and changes an
+    insert of the last values. At one time deletes come before inserts and these before changes.
+    """
+    values = [c for c in operations.columns if c != "record_id"]
+    order = F.struct("ts", F.when(F.col("op") == "D", 0).when(F.col("op") == "I", 1).otherwise(2).alias("rank"))
+    ends = operations.groupBy("record_id").agg(F.min_by("op", order).alias("first_op"), F.max_by(F.struct(*values), order).alias("x"))
+    was, stays = F.col("first_op") != "I", F.col("x.op") != "D"
+    op = F.when(was & stays, "C").when(was, "D").when(stays, "I")
+    return ends.select("record_id", op.alias("op"), *[F.col(f"x.{c}").alias(c) for c in values if c != "op"]).where("op is not null")
