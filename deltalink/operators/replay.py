@@ -10,7 +10,6 @@ from __future__ import annotations
 import time
 from collections.abc import Callable, Iterable
 
-import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -187,12 +186,13 @@ def replay(
     refresh_every: int | None = None,
     choice: list[str] | None = None,
     group_cap: int = 20_000,
+    group_records: int = 1000,
 ) -> DataFrame:
     """The log of methods over increments: setting, method, mode, step, counts, penalty, precision, recall, f, f_batch, secs.
 
     ``spans`` has setting (a small int), record_id, version, enters, leaves, gold_id: a record is alive under a
     version from step ``enters`` until before ``leaves`` (null: to the end). ``edges`` has setting, src, dst (versions) and
-    w. secs sums the clustering itself over all groups. f_batch is the agreement with the batch result. A
+    w. secs sums the clustering itself over all groups; a group takes components of about ``group_records`` records in all. f_batch is the agreement with the batch result. A
     component of more than ``group_cap`` records doesn't fit a group: then this fails, and
     :func:`deltalink.plans.pipeline.run` with the rounds engine is the way.
     """
@@ -214,20 +214,31 @@ def replay(
     runs = F.explode(F.array(*[F.struct(F.lit(m).alias("method"), F.lit(k).alias("mode")) for m in methods for k in modes])).alias("run")
     rows = node_rows.unionByName(edge_rows).select("*", runs).select("component_id", "setting", "kind", "x", "y", "enters", "leaves", "w", "run.method", "run.mode")
 
+    # A group is a share of the components, so that small ones don't cost a call each.
+    share = F.pmod(F.xxhash64("component_id"), F.lit(max(1, parts.count() // group_records))).cast("int").alias("share")
+    rows = rows.select(share, "*")
+
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        is_node = pdf["kind"] == 0
-        whole = lambda v: None if pd.isna(v) else int(v)
-        nodes = [(int(r.x), int(r.y), int(r.enters), whole(r.leaves), whole(r.w)) for r in pdf[is_node].itertuples()]
-        links = [(int(r.x), int(r.y), int(r.w)) for r in pdf[~is_node].itertuples()]
+        whole = lambda column: [None if x != x else int(x) for x in pdf[column].to_numpy(dtype="float64")]
+        graphs: dict[int, tuple[list, list]] = {}
+        for c, kind, x, y, enters, leaves, w in zip(pdf["component_id"], pdf["kind"], pdf["x"], pdf["y"], whole("enters"), whole("leaves"), whole("w")):
+            nodes, links = graphs.setdefault(c, ([], []))
+            if kind == 0:
+                nodes.append((int(x), int(y), enters, leaves, w))
+            else:
+                links.append((int(x), int(y), w))
         method, mode = pdf["method"].iloc[0], pdf["mode"].iloc[0]
-        found = history(nodes, links, steps, method.partition("+")[0], mode, solver, objective, refresh_every if method.endswith("+refresh") else None, choice if method == "adaptive" else None)
-        out = pd.DataFrame(found)
-        out["setting"], out["method"], out["mode"] = int(pdf["setting"].iloc[0]), method, mode
-        for c in _COUNTS:
-            out[c] = out[c].fillna(0).astype("int64") if c in out else np.int64(0)
+        sums: dict[tuple, dict] = {}
+        for c, (nodes, links) in graphs.items():
+            for row in history(nodes, links, steps, method.partition("+")[0], mode, solver, objective, refresh_every if method.endswith("+refresh") else None, choice if method == "adaptive" else None):
+                total = sums.setdefault((int(c) // _SETTING, row["step"]), dict.fromkeys(("secs", *_COUNTS), 0))
+                for k, v in row.items():
+                    if k != "step":
+                        total[k] += v
+        out = pd.DataFrame([{"setting": k, "method": method, "mode": mode, "step": t} | v for (k, t), v in sums.items()])
         return out[["setting", "method", "mode", "step", "secs", *_COUNTS]]
 
-    changes = rows.groupBy("component_id", "method", "mode").applyInPandas(run, _OUT)
+    changes = rows.groupBy("share", "method", "mode").applyInPandas(run, _OUT)
     keys = ["setting", "method", "mode", "step"]
     summed = cut(changes.groupBy(*keys).agg(F.sum("secs").alias("secs"), *[F.sum(c).alias(c) for c in _COUNTS]), "replay-log")
     return _measured(summed, spans, steps)
