@@ -65,9 +65,9 @@ class TextModel:
 
 
 def fit(
-    docs: DataFrame, label_col: str, text_col: str = "text", id_col: str = "doc_id", fit_rows: int = 4000, fit_chars: int = 20_000, smoothing: float = 0.5
+    docs: DataFrame, label_col: str, text_col: str = "text", id_col: str = "doc_id", fit_rows: int = 4000, smoothing: float = 0.5
 ) -> TextModel:
-    """The text model from a bounded sample of labelled rows: about ``fit_rows`` rows, ``fit_chars`` characters of each.
+    """The text model from a bounded sample of labelled rows: about ``fit_rows`` whole texts, counted one at a time.
 
     The sample is the labelled rows whose hashed id falls under a threshold, so it is the same whatever the
     partitioning. Only fitting uses a sample; identification reads whole texts.
@@ -78,7 +78,7 @@ def fit(
     key = F.pmod(F.xxhash64(F.col(id_col)), F.lit(1 << 30))
     rows = (
         labelled.where(key < int(share * (1 << 30)) if share < 1 else F.lit(True))
-        .select(F.col(label_col).cast("string").alias("label"), F.substring(F.col(text_col), 1, fit_chars).alias("text"))
+        .select(F.col(label_col).cast("string").alias("label"), F.col(text_col).cast("string").alias("text"))
         .toLocalIterator()
     )
     counts: dict[str, np.ndarray] = {}
@@ -150,8 +150,9 @@ def identify(
 
     The posterior of a language is its text likelihood (raised to ``temper``, as trigrams overlap), times the
     likelihood of the declared language and of the address suffix, times the host's prior. Host priors come
-    from the text's verdicts by grouped aggregation and are smoothed towards the parent's, and those towards
-    the whole corpus's, each with the weight of ``strength`` documents. Missing evidence says nothing.
+    from the text's verdicts by grouped aggregation, the document's own left out, and are smoothed towards the
+    parent's, and those towards the whole corpus's, each with the weight of ``strength`` documents. Missing evidence
+    says nothing.
 
     A document is rejected (kept false) when it has no trigram of letters, when its best language is less
     probable than ``least_confidence``, or when its letters are less likely than ``least_log_likelihood`` a
@@ -197,20 +198,22 @@ def identify(
     whole = [float(x or 0) for x in parents.agg(*[F.sum(f"p{i}") for i in range(len(languages))]).first()]
     corpus = [(x + 1) / (sum(whole) + len(languages)) for x in whole]
 
+    priors = cut(hosts.join(parents, "parent"), "host-languages-and-parents")
+    own = F.when(F.col("trigrams") > 0, F.array_position("text_log", top)).otherwise(0)
+
     def smoothed(prefix: str, above: list[Column]) -> list[Column]:
-        n = sum((F.coalesce(F.col(f"{prefix}{i}"), F.lit(0)) for i in range(1, len(languages))), F.coalesce(F.col(f"{prefix}0"), F.lit(0)))
-        return [(F.coalesce(F.col(f"{prefix}{i}"), F.lit(0)) + strength * a) / (n + strength) for i, a in enumerate(above)]
+        """Counts without the document's own vote, towards the level above."""
+        counts = [F.coalesce(F.col(f"{prefix}{i}"), F.lit(0)) - (own == i + 1).cast("int") for i in range(len(languages))]
+        n = sum(counts[1:], counts[0])
+        return [(c + strength * a) / (n + strength) for c, a in zip(counts, above)]
 
-    priors = cut(
-        hosts.join(parents, "parent").select("parent", "host", F.array(*[F.log(p) for p in smoothed("n", smoothed("p", [F.lit(c) for c in corpus]))]).alias("prior_log")),
-        "host-priors",
-    )
+    prior_log = F.array(*[F.log(p) for p in smoothed("n", smoothed("p", [F.lit(c) for c in corpus]))])
     declared_kinds, suffix_kinds = agreement(languages, declared_trust), agreement(languages, suffix_trust)
     suffix_kinds |= agreement(languages, suffix_trust, "/")
     fallback = F.array(*[F.lit(float(np.log(c))) for c in corpus])
     fused = (
         scored.join(priors, ["parent", "host"], "left")
-        .withColumn("prior_log", F.coalesce("prior_log", fallback))
+        .withColumn("prior_log", F.when(F.col("n0").isNull(), fallback).otherwise(prior_log))
         .withColumn("declared_log", F.array(*[_table_of(F.col("declared"), declared_kinds, x) for x in languages]))
         .withColumn("suffix_log", F.array(*[_table_of(F.col("suffix"), suffix_kinds, x) for x in languages]))
         .withColumn(
