@@ -71,6 +71,16 @@ def test_exact_dedup(spark, docs, none):
     assert exact_dedup.drop_copies(docs).select("doc_id").distinct().count() == len(groups)
 
 
+def test_exact_dedup_of_a_batch_that_is_run_again(spark, docs):
+    index = exact_dedup.DigestIndex(spark, buckets=2)
+    first = rows(index.absorb(docs, batch="b1"))
+    assert rows(index.absorb(docs.repartition(5), batch="b1"), "doc_id", "keep_id", "text_sha256") == [(r[0], r[1], r[4]) for r in first]
+    assert index.absorb(docs.repartition(5), batch="b1").where("kept").count() == sum(r[3] for r in first)
+    assert index.absorb(docs, batch="b2").where("kept").count() == 0
+    clash = docs.withColumnRenamed("copy", "stay").withColumnRenamed("kept", "digest")
+    assert exact_dedup.drop_copies(clash).columns == clash.columns
+
+
 def brute_fingerprint(text):
     words = "".join(c.lower() if "A" <= c <= "Z" else c for c in text or "").encode().split()
     grams = [b" ".join(words[i : i + 3]) for i in range(max(1, len(words) - 2))] if words else []
@@ -158,6 +168,56 @@ def test_quality_rules(spark, docs, none):
     assert {r.doc_id for r in small if not r.kept} == {0}
 
 
+def test_frequent_lines_are_removed(spark, none):
+    rng = random.Random(6)
+    line = "Click  HERE to subscribe"
+    data = [(i, "\n".join([prose(rng, 30), line if i % 2 else line.lower(), prose(rng, 12)]), "h", "x") for i in range(20)]
+    data += [(50, line + "\n" + prose(rng, 6), "h", "x"), (51, line, "other", "x"), (52, None, "h", "x"), (53, "few words", "h", "x")]
+    table = spark.createDataFrame(data, "doc_id long, text string, source string, gone string")
+    left = {r.doc_id: r.text for r in quality_rules.without_frequent_lines(table).collect()}
+    assert set(left) == {*range(20), 51, 52, 53} and left[51] == line and left[52] is None and left[53] == "few words"
+    assert all(left[i] == "\n".join(data[i][1].split("\n")[::2]) for i in range(20))
+    verdicts = {r.doc_id: (r.kept, r.words_removed) for r in quality_rules.judge(table).collect()}
+    assert verdicts[3] == (True, 4) and verdicts[50] == (False, 4) and verdicts[51][1] == 0
+    assert quality_rules.without_frequent_lines(none).count() == 0
+
+
+def test_language_fusion_against_brute_force(spark):
+    """The posterior of every document from text, declared language, suffix and host priors without its own vote."""
+    rng = random.Random(1)
+    words = {"en": ["the", "and", "house", "river"], "fr": ["les", "rivage", "maison", "dans"], "de": ["das", "haus", "fluss", "nicht"]}
+    make = lambda x, n: " ".join(rng.choice(words[x]) for _ in range(n))
+    train = spark.createDataFrame([(i, make(x, 30), x) for i, x in enumerate(["en", "fr", "de"] * 20)], "doc_id long, text string, lang string")
+    model = language_id.fit(train, "lang")
+    data = []
+    for i in range(60):
+        x, y = rng.choice(list(words)), rng.choice(list(words))
+        data.append((i, make(x, rng.randrange(0, 4)), rng.choice([None, x, y, "xx"]), rng.choice([None, x, "uk", "/" + y]), rng.choice([None, f"h{i % 4}"]), f"p{i % 2}"))
+    table = spark.createDataFrame(data, "doc_id long, text string, d string, s string, h string, p string")
+    found = {r.doc_id: r for r in language_id.identify(table, model, declared=F.col("d"), suffix=F.col("s"), host=F.col("h"), parent=F.col("p")).collect()}
+    names, scores = model.languages, model.log_likelihoods([r[1] for r in data])
+    vote = [int(np.argmax(v[:-1])) if v[-1] > 0 else None for v in scores]
+    count = lambda keep: np.array([sum(1 for i, r in enumerate(data) if vote[i] == k and keep(i, r)) for k in range(3)], dtype=float)
+    corpus = (count(lambda i, r: True) + 1) / (sum(v is not None for v in vote) + 3)
+    for i, (doc_id, _, d, s, h, p) in enumerate(data):
+        mine = np.array([1.0 if vote[i] == k else 0.0 for k in range(3)])
+        # A host that no document voted for has the corpus's prior.
+        host = count(lambda j, r: (r[4] or "") == (h or "") and r[5] == p)
+        parent = (count(lambda j, r: r[5] == p) - mine + 20 * corpus)
+        parent /= parent.sum()
+        prior = (host - mine + 20 * parent) if host.sum() else corpus
+        prior = prior / prior.sum()
+        log = 0.4 * scores[i][:-1] + np.log(prior)
+        if d in names:
+            log += np.log([0.9 if d == n else 0.05 for n in names])
+        if s is not None and s.lstrip("/") in names:
+            log += np.log([0.7 if s.lstrip("/") == n else 0.15 for n in names])
+        best = int(np.argmax(log))
+        assert found[doc_id].confidence == pytest.approx(1 / np.exp(log - log.max()).sum(), rel=1e-6), i
+        told = vote[i] is not None or d in names or (s or "").lstrip("/") in names
+        assert found[doc_id].lang == (names[best] if told else None)
+
+
 def test_language_id(spark, sf, docs, none):
     table = spark.read.parquet(f"{sf}/documents.parquet")
     model = language_id.fit(table.where("doc_id % 2 = 0"), "lang", fit_rows=80)
@@ -275,14 +335,24 @@ def test_warc(spark, tmp_path):
     pages = spark.createDataFrame(data, "page_id long, url string, html string")
     path = f"file://{tmp_path}/w"
     warc.write(pages, path)
-    found = rows(warc.read(spark, path), "page_id", "payload_bytes", "record_type", "refers_to", "intact")
-    assert found == [(2, 4, "response", None, True), (3, 152, "response", None, True), (4, 156, "response", None, True), (5, 152, "revisit", 3, True), (7, 4, "response", None, True), (9, 0, "response", None, True)]
+    found = rows(warc.read(spark, path), "page_id", "payload_bytes", "record_type", "refers_to")
+    assert found == [(2, 4, "response", None), (3, 152, "response", None), (3, 152, "revisit", 3), (4, 156, "response", None), (5, 152, "revisit", 3), (7, 4, "response", None), (9, 0, "response", None)]
     assert {r.payload_digest for r in warc.read(spark, path).where("page_id in (3, 5)").collect()} == {hashlib.sha256(big.encode()).hexdigest()}
     assert warc.read_payloads(spark, path).count() == 4
     for r in warc.records(spark, path).collect():
         head, _, rest = bytes(r.record).partition(b"\r\n\r\n")
         length = int(head.rpartition(b"Content-Length: ")[2])
         assert rest[length:] == b"\r\n\r\n" and head.startswith(b"WARC/1.1\r\n")
+    assert len({r.header for r in warc.read_headers(spark, path).collect()}) == 7
+    # Rows that repeat a page_id are records of their own, each under its url; damage is never passed over.
+    twice = spark.createDataFrame([(1, "http://b", big), (1, "http://a", big)], "page_id long, url string, html string")
+    warc.write(twice, f"file://{tmp_path}/twice")
+    heads = {r.record_type: r.header for r in warc.read_headers(spark, f"file://{tmp_path}/twice").collect()}
+    assert "WARC-Target-URI: http://a\r\n" in heads["response"] and "WARC-Target-URI: http://b\r\n" in heads["revisit"]
+    warc.read_payloads(spark, path).select(F.col("payload_digest").alias("digest"), F.encode(F.lit("other"), "UTF-8").alias("payload")).write.parquet(f"file://{tmp_path}/bad/payloads")
+    spark.read.parquet(f"{path}/headers").write.parquet(f"file://{tmp_path}/bad/headers")
+    with pytest.raises(Exception, match="damaged record"):
+        warc.read(spark, f"file://{tmp_path}/bad").collect()
     warc.export_text(spark, path, f"file://{tmp_path}/files")
     warc.write(pages.limit(0), f"file://{tmp_path}/none")
     assert warc.read(spark, f"file://{tmp_path}/none").count() == 0
@@ -357,6 +427,20 @@ def test_language_model(docs, none):
     assert few == {(r.doc_id, r.n_known, round(r.base_score, 6)) for r in found}
 
 
+def test_a_pruned_model_keeps_the_most_frequent_nodes(spark, sf):
+    """Within the limit of nodes, consistent, and worse on held-out text than the whole model."""
+    table = spark.read.parquet(f"{sf}/documents.parquet")
+    counts = cut(language_model.gather(table.where(~language_model.held_out_part("doc_id"))))
+    whole, small = language_model.train(counts, 1 << 30)[0], language_model.train(counts, 5000)[0]
+    for order in range(language_model.ORDER + 1):
+        assert len(small.node_log[order]) <= 5000 and len(small.node_log[order]) >= min(2000, len(whole.node_log[order]))
+        if order:
+            shorter = np.uint64((1 << 8 * order) - 1)
+            assert (small.nodes[order - 1].find(small.nodes[order].keys & shorter) >= 0).all()
+    held_out = lambda nodes: language_model.score(table, model_nodes=nodes).where("held_out").agg(F.sum("score")).first()[0]
+    assert held_out(5000) < held_out(1 << 20)
+
+
 def test_language_model_predicts_held_out_text(spark, sf):
     """Held-out bytes cost far less than by chance: under 3.6 of 8 bits each."""
     table = spark.read.parquet(f"{sf}/documents.parquet").where("length(text) > 300")
