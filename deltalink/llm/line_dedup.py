@@ -148,10 +148,12 @@ def removed_lines(
     as_set = lambda line: char_shingles(line, width)
     texts = distinct.join(needed, "line_id", "left_semi").select(F.col("line_id").alias("set_id"), F.col("line").alias("item"), F.size(F.array_distinct(as_set(F.col("line")))).alias("n"))
     items = cut(texts, "line-texts")
+    release(spark)
     classes = similar_sets.classes(buckets, items, threshold, as_set, may_be_alike)
     discard(buckets)
     discard(items)
     own = distinct.select("line_id", "first", "places").join(classes.select(F.col("set_id").alias("line_id"), F.col("component_id").alias("class")), "line_id", "left")
+    release(spark)
     several = cut(own.where("places > 1 or class is not null").select("line_id", "first", F.coalesce("class", "line_id").alias("class")), "line-classes")
     discard(distinct)
     stays = several.groupBy("class").agg(F.min("first").alias("stay"))

@@ -8,7 +8,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..operators.components import connected
-from ..session import cut, discard
+from ..session import cut, discard, release
 
 _FIRST_LEADERS = 4
 _GROWTH = 8
@@ -34,8 +34,10 @@ def similar(pairs: DataFrame, items: DataFrame, threshold: float, as_set: Callab
 
 def jaccard(pairs: DataFrame, items: DataFrame, as_set: Callable[[Column], Column]) -> DataFrame:
     """(src, dst, j): the exact Jaccard similarity of each pair."""
-    counted = _both(pairs, items).select("src", "dst", (F.col("na") + F.col("nb")).alias("total"), F.size(F.array_intersect(as_set(F.col("a")), as_set(F.col("b")))).alias("shared"))
-    return cut(counted, "set-overlaps").select("src", "dst", (F.col("shared") / (F.col("total") - F.col("shared"))).alias("j"))
+    shared = F.size(F.array_intersect(as_set(F.col("a")), as_set(F.col("b"))))
+    # Bound by a lambda, the count is made once.
+    j = F.element_at(F.transform(F.array(shared), lambda n: n / (F.col("na") + F.col("nb") - n)), 1)
+    return _both(pairs, items).select("src", "dst", j.alias("j"))
 
 
 def _sizes_fit(n: Column, m: Column, threshold: float) -> Column:
@@ -68,6 +70,7 @@ def classes(
     found = cut(similar(first, items, threshold, as_set, likely), "set-links")
     limit, state = _FIRST_LEADERS, buckets.join(items.select("set_id", "n"), "set_id")
     while True:
+        release(buckets.sparkSession)
         now = cut(connected(found, node="set_id"), "set-classes")
         state = _open(state, now)
         rank = F.row_number().over(Window.partitionBy("bucket").orderBy("set_id"))
@@ -90,11 +93,12 @@ def classes(
         pairs = members.join(open_.drop("more", "of"), ["bucket", "class"]).where(reach).select(F.greatest("set_id", "leader").alias("src"), F.least("set_id", "leader").alias("dst")).distinct()
         # Links within the classes so far stand for all links that made them.
         chains = now.where("set_id <> component_id").select(F.col("set_id").alias("src"), F.col("component_id").alias("dst"))
-        found = chains.unionByName(tried.where(F.col("j") >= threshold - 1e-9).select("src", "dst")).unionByName(cut(similar(pairs, items, threshold, as_set, likely), "set-links"))
+        near_roots = tried.where(F.col("j") >= threshold - 1e-9).select("src", "dst")
+        found = chains.unionByName(cut(near_roots.unionByName(similar(pairs, items, threshold, as_set, likely)), "set-links"))
         led = leaders.select("bucket", F.col("leader").alias("set_id"))
         following = cut(state.drop("class").join(led, ["bucket", "set_id"], "left_anti"), "set-state")
-        discard(leaders)
-        discard(state)
+        for done in (leaders, state, met, tried):
+            discard(done)
         state = following
         limit *= _GROWTH
 
