@@ -131,7 +131,7 @@ def _greedy_pieces(assign: DataFrame, dg: DataFrame, nodes: DataFrame, edges: Da
 
 
 _WORK = "merges_examined long, merges_done long, splits_examined long, splits_done long, moves_examined long, moves_done long, rounds long, total_nodes long, distinct_nodes long"
-_RUN = f"piece_id long, record_id long, cluster_id long, trace array<struct<round:int,op:string,cluster:long,partner:long,nodes:array<long>>>, {_WORK}"
+_RUN = f"piece_id long, record_id long, cluster_id long, trace array<struct<round:int,op:string,cluster:long,partner:long,nodes:array<long>,weight:long,size:int,partner_size:int,gain:double>>, {_WORK}"
 
 
 def greedy_runs(assign: DataFrame, dg: DataFrame, nodes: DataFrame, edges: DataFrame, mode: str = "safe", seed: str = "scope", **params) -> tuple[DataFrame, DataFrame]:
@@ -152,7 +152,8 @@ def greedy_runs(assign: DataFrame, dg: DataFrame, nodes: DataFrame, edges: DataF
         found, work = local.greedy(g, old, order, **params)
         nodes_ = sorted(found)
         out = pd.DataFrame({"piece_id": int(pdf["piece_id"].iloc[0]), "record_id": nodes_, "cluster_id": [found[v] for v in nodes_]})
-        trace = [{"round": r, "op": op, "cluster": c, "partner": p, "nodes": list(n)} for r, op, c, p, n in work.trace]
+        names = ("round", "op", "cluster", "partner", "nodes", "weight", "size", "partner_size", "gain")
+        trace = [dict(zip(names, t)) | {"gain": float(t[-1])} for t in work.trace]
         out["trace"] = pd.Series([trace] + [[]] * (len(nodes_) - 1), dtype=object)
         counts = [work.merges_examined, work.merges_done, work.splits_examined, work.splits_done, work.moves_examined, work.moves_done, work.rounds, len(work.nodes_touched), len(set(work.nodes_touched))]
         for name, n in zip((x.split()[0] for x in _WORK.split(", ")), counts):

@@ -356,7 +356,7 @@ class Greedy:
         if chosen is None:
             return False
         self.work.merges_done += 1
-        self._note("merge", c, chosen, ())
+        self._note("merge", c, chosen, (), near[chosen], (len(self.members[c]), len(self.members[chosen])))
         both = self.members.pop(c) | self.members.pop(chosen)
         self._drop(chosen)
         self._push(self._make(both))
@@ -398,7 +398,8 @@ class Greedy:
             if not out:
                 return False
         self.work.splits_done += 1
-        self._note("split", c, None, out)
+        between = sum(w for v in out for u, w in self.g.nbrs[v].items() if u in nodes and u not in out)
+        self._note("split", c, None, out, between, (len(nodes) - len(out), len(out)))
         rest = self.members.pop(c) - out
         for part in (rest, out):
             k = self._make(set(part))
@@ -407,18 +408,20 @@ class Greedy:
         return True
 
     def move(self, c: int) -> bool:
-        for other in self._by_name(self.linked(c)):
+        near = self.linked(c)
+        for other in self._by_name(near):
             self.work.moves_examined += 1
-            moved = []
+            moved, gain, sizes = [], 0, (len(self.members[c]), len(self.members[other]))
             while (step := self._best_move(c, other)) is not None:
-                v, a, b = step
+                v, a, b, cost = step
+                gain -= cost
                 self.members[a].discard(v)
                 self.members[b].add(v)
                 self.of[v] = b
                 moved.append(v)
             if moved:
                 self.work.moves_done += 1
-                self._note("move", c, other, moved)
+                self._note("move", c, other, moved, near[other], sizes, gain)
                 self._drop(other)
                 parts = [self.members.pop(k) for k in (c, other)]
                 for part in parts:
@@ -442,14 +445,22 @@ class Greedy:
                 if best is None or cost < best[0]:
                     best = (cost, v)
             if best and best[0] < 0:
-                return best[1], a, b
+                return best[1], a, b, best[0]
             if best and ties and best[0] == 0 and best[1] not in self.tied:
                 self.tied.add(best[1])
-                return best[1], a, b
+                return best[1], a, b, 0
         return None
 
-    def _note(self, op: str, c: int, other: int | None, nodes) -> None:
-        self.work.trace.append((self.work.rounds, op, min(self.members[c]) if self.members.get(c) else None, min(self.members[other]) if other and self.members.get(other) else None, sorted(nodes)))
+    def _note(self, op: str, c: int, other: int | None, nodes, between: int, sizes: tuple[int, int], gain: float | None = None) -> None:
+        """A trace row with its evidence: the weight between both sides, their sizes, and how much the penalty falls.
+
+        Under the index the gain is that of moves only; merges and splits are judged there by the index itself.
+        """
+        if gain is None:
+            pairs = sizes[0] * sizes[1] * UNIT
+            gain = 2 * between - pairs if op == "merge" else pairs - 2 * between
+        name = lambda k: min(self.members[k]) if k and self.members.get(k) else None
+        self.work.trace.append((self.work.rounds, op, name(c), name(other), sorted(nodes), between, *sizes, gain))
 
     def run(self, start: list[int], limit: int = 10_000_000) -> dict[int, int]:
         """Examine the clusters of the ``start`` nodes, and what changes, first in first out."""
@@ -467,7 +478,7 @@ class Greedy:
                 if getattr(self, op)(c):
                     break
             else:
-                self.work.trace.append((self.work.rounds, "none", min(self.members[c]), None, []))
+                self.work.trace.append((self.work.rounds, "none", min(self.members[c]), None, [], 0, len(self.members[c]), 0, 0))
         return self.labels()
 
 

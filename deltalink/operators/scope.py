@@ -7,13 +7,15 @@ from pyspark.sql import functions as F
 
 from ..session import cut, discard
 from . import simgraph
+from .components import connected
 
 
-def closure(edges: DataFrame, seeds: DataFrame, max_hops: int = 1000) -> DataFrame:
+def closure(edges: DataFrame, seeds: DataFrame, max_hops: int = 16) -> DataFrame:
     """(record_id): the seeds and all they are connected to. One hop of the frontier a round; stops when it is empty.
 
     Each round joins the new frontier with the edges in both directions and drops what is known; the driver
-    reads one flag.
+    reads one flag. What isn't complete after ``max_hops`` is a long chain, and components settle it in a number of
+    rounds that grows with the logarithm of its length.
     """
     both = simgraph.halves(edges)
     seen = cut(seeds.select("record_id").distinct(), "closure")
@@ -26,7 +28,7 @@ def closure(edges: DataFrame, seeds: DataFrame, max_hops: int = 1000) -> DataFra
         wider = cut(seen.unionByName(fresh), "closure")
         discard(seen)
         seen, frontier = wider, fresh
-    raise RuntimeError(f"closure not complete after {max_hops} hops")
+    return closure_by_components(connected(edges), seen)
 
 
 def closure_by_components(components: DataFrame, seeds: DataFrame) -> DataFrame:

@@ -378,6 +378,11 @@ ORACLES |= {
         SELECT item_id, doc_id, count(*) AS found, CAST(any_value(n) AS BIGINT) AS words FROM e JOIN k USING (key) GROUP BY item_id, doc_id HAVING count(*) >= ceil(0.9 * any_value(n))""",
 }
 
+#: What the work queue does on the worked example, whatever the tables hold.
+ORACLES["example_trace"] = """SELECT * FROM (VALUES
+        (1, 'merge', 16::BIGINT, 10::BIGINT, []::BIGINT[], 900000::BIGINT, 1, 1, 800000.0::DOUBLE), (2, 'merge', 17, 7, [], 1600000, 1, 3, 200000.0),
+        (3, 'move', 9, 7, [9], 1700000, 2, 4, 1200000.0), (4, 'none', 9, NULL, [], 0, 3, 0, 0.0), (5, 'none', 7, NULL, [], 0, 3, 0, 0.0))
+        AS t(round, op, cluster, partner, nodes, weight, size, partner_size, gain)"""
 ORACLES["exact_docs"] = f"SELECT *, nodes <= 10 AS exact FROM ({ORACLES['exact_docs']})"
 
 

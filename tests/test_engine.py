@@ -1,5 +1,6 @@
 """The DataFrame engine on the worked example and small tables."""
 
+import pytest
 from pyspark.sql import functions as F
 
 from conftest import rows
@@ -129,6 +130,18 @@ def test_edge_cases_of_increments(spark):
     assert rows(increments.apply(records, split.where("op = 'D'"))) == []
 
 
+def test_closure_of_a_long_chain(spark):
+    edges = frame(spark, [(i, i + 1, 900_000) for i in range(60)] + [(100, 101, 900_000)], "src long, dst long, w long")
+    assert [r for r, in rows(scope.closure(edges, frame(spark, [(5,)], "record_id long"), max_hops=4))] == list(range(61))
+
+
+def test_rounds_engine_refuses_the_index(spark):
+    records, edges = state(spark, 4)
+    start = records.select("record_id", F.col("record_id").alias("cluster_id"))
+    with pytest.raises(ValueError):
+        incremental.greedy(start, None, records, edges, engine="rounds", objective="db")
+
+
 def test_empty_graph(spark):
     nodes = frame(spark, [(1,), (2,)], "record_id long")
     edges = frame(spark, [], "src long, dst long, w long")

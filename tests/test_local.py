@@ -63,6 +63,8 @@ def test_example_greedy_trace_and_naive():
     assert found == FINAL
     assert [t[1] for t in work.trace] == ["merge", "merge", "move", "none", "none"]
     assert work.trace[2][4] == [9]
+    # Each row's evidence adds up to what the run gained.
+    assert sum(t[-1] for t in work.trace) == cc_value(g, before | {16: 16, 17: 17}) - cc_value(g, found) and all(t[-1] > 0 for t in work.trace if t[1] != "none")
     now = START
     for batch in range(1, 5):
         new = [r[1] for r in ROWS if r[0] == batch]
