@@ -121,9 +121,9 @@ def _compare(home: np.ndarray, other: np.ndarray, radius: int, parent: dict) ->
 def links(fps: DataFrame, radius: int = 2, words: int | None = None, tile_rows: int = 32768) -> DataFrame:
     """(src, dst): links between distinct fingerprints that connect the same classes as all links do.
 
-    ``fps`` has one column fp of distinct values, already written to the shared folder. A tile of over
-    ``tile_rows`` fingerprints is cut into slices and its visitors go to each slice, in blocks, as the number of
-    home rows of a task is bounded and that of its visitors is the size of the neighbour tiles; the list of such tiles has at most rows / tile_rows entries.
+    ``fps`` has one column fp of distinct values, already written to the shared folder. The home rows of a tile of
+    over ``tile_rows`` fingerprints are cut into slices; each slice gets all visitors from the neighbour tiles, whose
+    number is that of those tiles' rows. The list of such tiles has at most rows / tile_rows entries.
     """
     spark = fps.sparkSession
     ship(spark)
