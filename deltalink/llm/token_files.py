@@ -71,14 +71,16 @@ def write(
     )
 
 
-def read(spark: SparkSession, path: str) -> DataFrame:
+def read(spark: SparkSession, path: str, doc_ids: list[int] | None = None) -> DataFrame:
     """The files with ``start``: how many ids all documents before this one have. One row per shard is summed
-    for that, from the metadata columns alone."""
+    for that, from the metadata columns alone. ``doc_ids`` (a short list) reads only these documents: the condition
+    reaches the scan, whose statistics, bloom filters and page indexes skip other row groups and pages."""
     files = spark.read.schema("doc_id long, shard int, shard_start long, n_tokens long, ids array<int>").parquet(path)
     per_shard = files.groupBy("shard").agg(F.sum("n_tokens").alias("n"))
     before = Window.orderBy("shard").rowsBetween(Window.unboundedPreceding, -1)
     bases = per_shard.select("shard", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("base"))
-    return files.join(F.broadcast(bases), "shard").select(
+    wanted = files if doc_ids is None else files.where(F.col("doc_id").isin([int(d) for d in doc_ids]))
+    return wanted.join(F.broadcast(bases), "shard").select(
         "doc_id", (F.col("base") + F.col("shard_start")).alias("start"), "n_tokens", "ids"
     )
 

@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
+import json
 import os
+import re
 from array import array
 
 import pyarrow as pa
+import regex
 from pyspark.sql import DataFrame, SparkSession
 
 END_ID = 1
@@ -21,52 +24,79 @@ def default_tokenizer() -> str:
     return _tokenizer_assets.path("word_bpe_49k.json")
 
 
+# The splitting rules under which texts can be encoded run by run.
+_NORMALIZERS = ["NFC", "Replace", "Lowercase"]
+_SPLIT = "'s|'t|'re|'ve|'m|'ll|'d|[\\p{L}]+|[\\p{N}]|[^\\s\\p{L}\\p{N}]+"
+
+
+def splits_at_white_space(rules: dict) -> bool:
+    """Whether a tokenizer file drops white space, lowers case and splits as :class:`RunEncoder` supposes."""
+    normalizer, splitter = rules.get("normalizer") or {}, rules.get("pre_tokenizer") or {}
+    steps, parts = normalizer.get("normalizers", []), splitter.get("pretokenizers", [])
+    return (
+        [n["type"] for n in steps] == _NORMALIZERS
+        and steps[1]["pattern"] == {"Regex": "\\s+"}
+        and steps[1]["content"] == " "
+        and [n["type"] for n in parts] == ["Split", "ByteLevel"]
+        and (parts[0]["pattern"], parts[0]["behavior"], parts[0]["invert"]) == ({"Regex": _SPLIT}, "Removed", True)
+        and not parts[1]["add_prefix_space"]
+        and not parts[1]["use_regex"]
+        and all(t["content"].startswith("<|") for t in rules.get("added_tokens") or [])
+        and rules["model"]["type"] == "BPE"
+    )
+
+
 class RunEncoder:
-    """Encodes texts as the tokenizers library does, for a tokenizer that never joins across ASCII white space.
+    """Encodes texts as the tokenizers library does.
 
-    That holds for tokenizers which drop white space: the ids of a text are those of its runs without white
-    space, one after another. So each distinct run is encoded once and remembered, up to a fixed number of
-    runs; then the memory starts anew.
+    Where the file's rules never join across ASCII white space (:func:`splits_at_white_space`), the ids of a
+    text are those of its runs without white space, one after another. So each distinct run is encoded once
+    and remembered, up to a fixed number of runs; then the memory starts anew. A run of printable ASCII and
+    Latin-1 letters is normal already but for its case, so its pieces go to the library's model directly.
+    Files with other rules get whole texts.
     """
 
     def __init__(self, tokenizer_json: str):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        from tokenizers import Tokenizer
+        from tokenizers import Tokenizer, pre_tokenizers
 
         self.tokenizer = Tokenizer.from_str(tokenizer_json)
+        self.by_runs = splits_at_white_space(json.loads(tokenizer_json))
         self.known: dict[bytes, bytes] = {}
-        self.stems: dict[bytes, bytes] = {}
-
-    @staticmethod
-    def _parts(run: bytes) -> tuple[bytes, bytes]:
-        """A run in lower case without a closing comma or stop after a letter, and that mark: they encode apart.
-
-        The tokenizer lowers case itself and never joins letters with marks. Runs that may hold a special
-        token's string stay as they are.
-        """
-        if b"<|" in run:
-            return run, b""
-        low = run.lower()
-        if low[-1:] in (b",", b".") and 97 <= low[-2:-1].ljust(1)[0] <= 122:
-            return low[:-1], low[-1:]
-        return low, b""
+        self.pieces: dict[str, bytes] = {}
+        self.plain = re.compile("[!-~À-ÖØ-öø-ÿ]+").fullmatch
+        self.split = regex.compile(_SPLIT).findall
+        self.tokenize = self.tokenizer.model.tokenize
+        as_bytes = pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False).pre_tokenize_str
+        self.spelling = {c: as_bytes(chr(c))[0][0] for c in range(0xC0, 0x100)}
+
+    def _piece(self, piece: str) -> bytes:
+        found = self.pieces.get(piece)
+        if found is None:
+            spelled = piece if piece.isascii() else piece.translate(self.spelling)
+            found = self.pieces[piece] = array("I", [t.id for t in self.tokenize(spelled)]).tobytes()
+        return found
 
     def _encode_runs(self, runs: list[bytes]) -> list[bytes]:
-        parts = [self._parts(r) for r in runs]
-        missing = list({p for pair in parts for p in pair if p}.difference(self.stems))
-        found = self.tokenizer.encode_batch_fast([m.decode() for m in missing], add_special_tokens=False)
-        self.stems.update(zip(missing, (array("I", e.ids).tobytes() for e in found)))
-        stems = self.stems
-        return [stems[a] + stems[b] if b else stems[a] for a, b in parts]
+        texts = [r.decode() for r in runs]
+        out = [b"".join(map(self._piece, self.split(t.lower()))) if self.plain(t) and "<|" not in t else None for t in texts]
+        others = [k for k, ids in enumerate(out) if ids is None]
+        found = self.tokenizer.encode_batch_fast([texts[k] for k in others], add_special_tokens=False)
+        for k, e in zip(others, found):
+            out[k] = array("I", e.ids).tobytes()
+        return out
 
     def encode(self, texts: list[str | None]) -> list[bytes]:
         """Little-endian unsigned 32-bit ids of each text, without an end id; null as the empty text."""
         out = []
+        if not self.by_runs:
+            found = self.tokenizer.encode_batch_fast([t or "" for t in texts], add_special_tokens=False)
+            return [array("I", e.ids).tobytes() for e in found]
         for at in range(0, len(texts), _GROUP):
             split = [(t or "").encode().split() for t in texts[at : at + _GROUP]]
             missing = list(set().union(*split).difference(self.known))
             if len(self.known) + len(missing) > _REMEMBERED:
-                self.known, self.stems = {}, {}
+                self.known, self.pieces = {}, {}
                 missing = list(set().union(*split))
             long_runs = [r for r in missing if len(r) > _LONG_RUN]
             for part in range(0, len(missing), 10_000):
@@ -76,7 +106,9 @@ class RunEncoder:
             out += [b"".join(map(look, runs)) for runs in split]
             for r in long_runs:
                 del self.known[r]
-                self.stems.pop(self._parts(r)[0], None)
+                for piece in self.split(r.decode().lower()):
+                    if len(piece) > _LONG_RUN:
+                        self.pieces.pop(piece, None)
         return out
 
 
