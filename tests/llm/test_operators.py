@@ -259,6 +259,27 @@ def test_runs_encode_like_whole_texts(sf):
         assert np.frombuffer(ids, "<u4").tolist() == direct_ids(t), t[:40]
 
 
+@pytest.mark.parametrize("change", ["other file", "keeps case", "splits otherwise"])
+def test_files_with_other_rules_encode_whole_texts(change):
+    import json
+
+    from deltalink import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    with open(_tokenizer_assets.path("byte_bpe_50k.json") if change == "other file" else tokens.default_tokenizer(), encoding="utf-8") as f:
+        rules = json.load(f)
+    assert tokens.splits_at_white_space(rules) == (change != "other file")
+    if change == "keeps case":
+        rules["normalizer"]["normalizers"].pop()
+    elif change == "splits otherwise":
+        rules["pre_tokenizer"]["pretokenizers"][0]["pattern"] = {"Regex": "[a-z ]+|."}
+    assert not tokens.splits_at_white_space(rules)
+    plain, encoder = Tokenizer.from_str(json.dumps(rules)), tokens.RunEncoder(json.dumps(rules))
+    texts = [t for t in ODD_TEXTS if "<|" not in t] + ["Two  words, THREE words", ""]
+    for t, ids in zip(texts, encoder.encode(texts)):
+        assert np.frombuffer(ids, "<u4").tolist() == plain.encode(t, add_special_tokens=False).ids, t[:40]
+
+
 def test_packing(docs, none):
     found = packing.pack(docs).collect()
     truth = {r[0]: direct_ids(r[1]) + [1] for r in small_docs()}
@@ -284,6 +305,11 @@ def test_token_files(spark, docs, none, tmp_path):
         ids = direct_ids(d[1]) + [1]
         assert (r.doc_id, r.start, r.n_tokens, r.ids_crc32) == (d[0], start, len(ids), zlib.crc32(np.array(ids, "<u4").tobytes()))
         start += len(ids)
+    some = token_files.read(spark, path, doc_ids=[3, 12])
+    assert sorted(map(tuple, token_files.checksums(some).collect())) == sorted(tuple(r) for r in found if r.doc_id in (3, 12))
+    plan = token_files.read(spark, path, doc_ids=[3]).select("doc_id", "start")._jdf.queryExecution().executedPlan().toString()
+    assert "In(doc_id" in plan or "EqualTo(doc_id,3)" in plan
+    assert "ids:array" not in plan
     token_files.write(none, f"file://{tmp_path}/none", shards=2)
     assert token_files.checksums(token_files.read(spark, f"file://{tmp_path}/none")).count() == 0
     lists = token_files.read(spark, path).where("doc_id = 3").first().ids
