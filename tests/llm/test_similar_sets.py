@@ -140,3 +140,22 @@ def test_recall_over_all_pairs_of_the_given_documents(spark, sf):
     found = {(r.doc_id, r.line_no) for r in line_dedup.removed_lines(spark.read.parquet(f"{sf}/documents.parquet")).collect()}
     found &= set(first.values())
     assert gone and len(found & gone) >= 0.9 * len(gone) and len(found - gone) <= 0.02 * len(gone)
+
+
+def test_unrelated_sets_of_a_bucket_never_reach_the_exact_check(spark, monkeypatch):
+    """200 sets with a tenth of their elements in common share a bucket: marks part them before any item is read."""
+    rng = random.Random(5)
+    common = [rng.getrandbits(63) for _ in range(10)]
+    data = [(i, common + [rng.getrandbits(63) for _ in range(90)]) for i in range(200)]
+    data.append((500, data[0][1][:-4] + [1, 2]))
+    items = cut(spark.createDataFrame(data, "set_id long, item array<long>").withColumn("n", F.size("item")))
+    seen, similar = [], similar_sets.similar
+
+    def counted(pairs, *rest):
+        seen.append(pairs.count())
+        return similar(pairs, *rest)
+
+    monkeypatch.setattr(similar_sets, "similar", counted)
+    found = similar_sets.classes(cut(items.select(F.lit(1).cast("long").alias("bucket"), "set_id")), items, 0.8)
+    assert sorted(map(tuple, found.collect())) == [(0, 0), (500, 0)]
+    assert sum(seen) == 1
