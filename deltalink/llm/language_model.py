@@ -1,8 +1,9 @@
 """Prediction by partial matching over bytes: a pretrained context trie with escapes and symbol exclusion.
 
-The trie is gathered from the whole training part by one aggregation of (context, symbol) counts. Each order
-keeps its ``model_nodes`` most frequent nodes at most, as many as a worker's memory holds: a corpus with fewer is
-modelled whole. Scoring works on whole batches of bytes in numpy.
+The trie is gathered from the whole training part by one aggregation of (context, symbol) counts and is never
+held whole: a symbol's probability depends on the five symbols before it only, so each code of context and symbol
+that occurs is scored once, in the part of the trie that its two nearest symbols lead to. Scores of frequent codes go to
+every worker, those of all others are joined with the documents they occur in.
 """
 
 from __future__ import annotations
@@ -14,13 +15,13 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..session import cut, discard, ship
+from ..session import cut, discard, ship, shuffle_width
 
 ORDER = 5
 _END = 10  # a line feed: never inside normalised text
 _SYMBOLS = 252  # bytes without the six white-space ones, a space, the end
 _GROUP_BYTES = 1 << 21
-_MERGE_AT = 1 << 22
+_MERGE_AT = 1 << 21
 _RANDOM = np.random.default_rng(20240229)
 _BYTE_VALUE = _RANDOM.integers(1, 1 << 63, 256, dtype=np.uint64)
 _BASE = np.uint64(0x9E3779B97F4A7C15)
@@ -142,8 +143,8 @@ def _text_groups(column) -> list:
         yield group
 
 
-def gather(docs: DataFrame, text_col: str = "text") -> DataFrame:
-    """(kind, key, n): counts of words (kind 0, by hash) and of trie nodes of the highest order (kind 1)."""
+def _tallies(docs: DataFrame, text_col: str = "text") -> DataFrame:
+    """The rows of :func:`gather` with keys that repeat."""
     ship(docs.sparkSession)
 
     def run(batches):
@@ -163,8 +164,24 @@ def gather(docs: DataFrame, text_col: str = "text") -> DataFrame:
         yield from rows(0, words.drain())
         yield from rows(1, grams.drain())
 
-    counted = docs.select(F.col(text_col).alias("text")).mapInArrow(run, "kind int, key long, n long")
-    return counted.groupBy("kind", "key").agg(F.sum("n").alias("n"))
+    return docs.select(F.col(text_col).alias("text")).mapInArrow(run, "kind int, key long, n long")
+
+
+def gather(docs: DataFrame, text_col: str = "text") -> DataFrame:
+    """(kind, key, n): counts of words (kind 0, by hash) and of trie nodes of the highest order (kind 1)."""
+    return _tallies(docs, text_col).groupBy("kind", "key").agg(F.sum("n").alias("n"))
+
+
+def _least_count(counts: DataFrame, name: str, limit: int) -> int:
+    """The smallest count, of steps of a sixteenth of an octave, that ``limit`` rows at most reach."""
+    # A thousand steps at most, whatever the counts are.
+    step = F.ceil(16 * F.log2(F.col(name).cast("double")) - 1e-9).cast("int")
+    kept = 0
+    for r in sorted(counts.groupBy(step.alias("step")).agg(F.count(F.lit(1)).alias("rows")).collect(), key=lambda r: -r.step):
+        kept += r.rows
+        if kept > limit:
+            return int(2.0 ** (r.step / 16) + 1e-6) + 1
+    return 1
 
 
 class _Lookup:
@@ -297,30 +314,75 @@ def train(counts: DataFrame, model_nodes: int) -> tuple[Trie, int]:
     for order in range(ORDER + 1):
         code = F.col("key").bitwiseAND(F.lit((1 << 8 * (order + 1)) - 1).cast("long"))
         level = cut(grams.groupBy(code.alias("key")).agg(F.sum("n").alias("n")) if order < ORDER else grams.select("key", "n"), "model-order")
-        # A thousand steps at most, whatever the counts are.
-        step = F.ceil(16 * F.log2(F.col("n").cast("double")) - 1e-9).cast("int")
-        sizes = level.groupBy(step.alias("step")).agg(F.count(F.lit(1)).alias("nodes")).collect()
-        kept = 0
-        for r in sorted(sizes, key=lambda r: -r.step):
-            kept += r.nodes
-            if kept > model_nodes:
-                least = max(least, int(2.0 ** (r.step / 16) + 1e-6) + 1)
-                break
+        least = max(least, _least_count(level, "n", model_nodes))
         table = level.where(F.col("n") >= least).toArrow()
         by_order.append((table.column("key").to_numpy().view(np.uint64), table.column("n").to_numpy()))
         discard(level)
     return Trie.build(by_order), total
 
 
+def code_logs(grams: DataFrame) -> DataFrame:
+    """(key, log, seen) of codes (key, n, seen) of the highest order: natural log probabilities under the whole trie.
+
+    n is a code's count in training, 0 for one that only other texts have. Codes meet by their two nearest symbols,
+    so a task has all counts of contexts of two symbols or more that its codes need, and builds this part of the
+    trie; counts after one symbol or none are few and come along.
+    """
+    ship(grams.sparkSession)
+    few = grams.where("n > 0").groupBy(F.expr("key & 65535L").alias("key")).agg(F.sum("n").alias("n")).toArrow()
+    pairs = few.column("key").to_numpy().view(np.uint64), few.column("n").to_numpy()
+    singles = _merged([(pairs[0] & np.uint64(255), pairs[1])])
+
+    def run(batches):
+        tables = [pa.Table.from_batches([b]) for b in batches if b.num_rows]
+        if not tables:
+            return
+        table = pa.concat_tables(tables)
+        keys, n = table.column("key").to_numpy().view(np.uint64), table.column("n").to_numpy()
+        learned = keys[n > 0], n[n > 0]
+        longer = [_merged([(learned[0] & np.uint64((1 << 8 * (order + 1)) - 1), learned[1])]) for order in range(2, ORDER + 1)]
+        trie = Trie.build([singles, pairs, *longer])
+        for at in range(0, len(keys), 100_000):
+            part = table.slice(at, 100_000)
+            logs = pa.array(trie.log_probabilities(keys[at : at + 100_000]))
+            yield from pa.table({"key": part.column("key"), "log": logs, "seen": part.column("seen")}).combine_chunks().to_batches()
+
+    placed = grams.select("key", "n", "seen").repartition(shuffle_width(grams.sparkSession), F.expr("shiftrightunsigned(key, 8) & 65535L"))
+    return placed.mapInArrow(run, "key long, log double, seen long")
+
+
+def _pruned_logs(grams: DataFrame, trie: Trie) -> DataFrame:
+    """As :func:`code_logs`, under a pruned trie that every worker holds."""
+    shared = grams.sparkSession.sparkContext.broadcast(trie)
+
+    def run(batches):
+        for batch in batches:
+            logs = shared.value.log_probabilities(batch.column(0).to_numpy().view(np.uint64))
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(logs), batch.column(1)], names=["key", "log", "seen"])
+
+    return grams.select("key", "seen").mapInArrow(run, "key long, log double, seen long")
+
+
+def _listed(text_of: np.ndarray, keys: np.ndarray, n: int) -> list[pa.Array]:
+    """The distinct keys of each of ``n`` texts and how often each is there."""
+    order = np.lexsort((keys, text_of))
+    text_of, keys = text_of[order], keys[order]
+    new = np.flatnonzero(np.concatenate(([True], (keys[1:] != keys[:-1]) | (text_of[1:] != text_of[:-1])))) if len(order) else order
+    times = np.diff(np.concatenate((new, [len(order)]))).astype(np.int32) if len(order) else np.zeros(0, np.int32)
+    offsets = pa.array(np.searchsorted(text_of[new], np.arange(n + 1)).astype(np.int32))
+    return [pa.ListArray.from_arrays(offsets, pa.array(keys[new].view(np.int64))), pa.ListArray.from_arrays(offsets, pa.array(times))]
+
+
 def score(
-    docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", model_nodes: int = 1 << 20, frequent_words: int = 1 << 21
+    docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", model_nodes: int | None = None, frequent_words: int = 1 << 21, frequent_codes: int = 1 << 21
 ) -> DataFrame:
     """One row per row of ``docs``: doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score.
 
     Learns from the documents that :func:`held_out_part` leaves. score is the log10 probability of the text
-    (A-Z in lower case, words joined by single spaces, with an end) under the trie. base_score is that of its
-    words under counts with one added. Counts of words that make up one in ``frequent_words`` of all training
-    tokens (that many at most) go to every worker; the others are joined with the documents they occur in.
+    (A-Z in lower case, words joined by single spaces, with an end) under the whole trie, or under one of at most
+    ``model_nodes`` nodes an order where that is given. base_score is that of its words under counts with one added.
+    Counts of words that make up one in ``frequent_words`` of all training tokens (that many at most), and the most
+    frequent codes (``frequent_codes`` at most), go to every worker; the others are joined with the documents they occur in.
 
     Null and empty texts are a lone end. Rows that repeat a doc_id are scored one by one; a null doc_id is a
     training document; other columns are ignored; an empty table gives an empty result, and without training
@@ -329,14 +391,23 @@ def score(
     spark = docs.sparkSession
     ship(spark)
     own = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"), held_out_part(id_col).alias("held_out"))
-    counts = cut(gather(own.where("not held_out")), "model-counts")
+    learned = _tallies(own.where("not held_out")).select("kind", "key", "n", F.col("n").alias("seen"))
+    others = _tallies(own.where("held_out")).where("kind = 1").select("kind", "key", F.lit(0).cast("long").alias("n"), F.col("n").alias("seen"))
+    counts = cut(learned.unionByName(others).groupBy("kind", "key").agg(F.sum("n").alias("n"), F.sum("seen").alias("seen")), "model-counts")
+    grams = counts.where("kind = 1")
+    logs = cut(code_logs(grams) if model_nodes is None else _pruned_logs(grams, train(counts.where("n > 0"), model_nodes)[0]), "code-logs")
+    least_seen = _least_count(logs, "seen", frequent_codes)
+    codes = logs.where(F.col("seen") >= least_seen).select("key", "log").toArrow()
     words = counts.where("kind = 0")
     tokens, types = words.agg(F.coalesce(F.sum("n"), F.lit(0)), F.count(F.lit(1))).first()
     least = max(1, -(-tokens // frequent_words))
     common = words.where(F.col("n") >= least).select("key", "n").toArrow()
     common_keys, common_n = common.column("key").to_numpy().view(np.uint64), common.column("n").to_numpy()
     shared = spark.sparkContext.broadcast(
-        {"trie": train(counts, model_nodes)[0], "words": _Lookup(common_keys), "log": np.log10(common_n + 1.0)}
+        {
+            "codes": _Lookup(codes.column("key").to_numpy().view(np.uint64)), "code_log": codes.column("log").to_numpy(),
+            "words": _Lookup(common_keys), "log": np.log10(common_n + 1.0),
+        }
     )
 
     def run(batches):
@@ -345,9 +416,11 @@ def score(
             for group in _text_groups(batch.column(1)):
                 texts = [t for _, t in group]
                 codes, sizes = gram_codes(texts)
-                logs = np.concatenate(([0.0], np.cumsum(model["trie"].log_probabilities(codes))))
-                ends = np.cumsum(sizes)
-                scores = (logs[ends] - logs[ends - sizes]) / np.log(10)
+                of = np.repeat(np.arange(len(texts)), sizes)
+                row = model["codes"].find(codes)
+                known = row >= 0
+                scores = np.bincount(of[known], weights=model["code_log"][row[known]], minlength=len(texts)).astype(np.float64)
+                rare_codes = _listed(of[~known], codes[~known], len(texts))
                 data = np.frombuffer(b"".join(t + b"\n" for t in texts), dtype=np.uint8)
                 hashes, places = word_hashes(data)
                 text_of = np.searchsorted(np.cumsum([len(t) + 1 for t in texts]), places, side="right")
@@ -358,32 +431,31 @@ def score(
                 common_in = np.bincount(text_of[known], minlength=n)
                 weights = model["log"][row[known]] if known.any() else np.zeros(0)
                 log_in = np.bincount(text_of[known], weights=weights, minlength=n).astype(np.float64)
-                rare_text, rare_hash = text_of[~known], hashes[~known]
-                order = np.lexsort((rare_hash, rare_text))
-                rare_text, rare_hash = rare_text[order], rare_hash[order]
-                new = np.flatnonzero(np.concatenate(([True], (rare_hash[1:] != rare_hash[:-1]) | (rare_text[1:] != rare_text[:-1])))) if len(order) else order
-                times = np.diff(np.concatenate((new, [len(order)]))).astype(np.int32) if len(order) else np.zeros(0, np.int32)
-                offsets = pa.array(np.searchsorted(rare_text[new], np.arange(n + 1)).astype(np.int32))
-                rare = pa.ListArray.from_arrays(offsets, pa.array(rare_hash[new].view(np.int64)))
-                rare_n = pa.ListArray.from_arrays(offsets, pa.array(times))
+                rare = _listed(text_of[~known], hashes[~known], n)
                 at = pa.array([i for i, _ in group])
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).take(at), batch.column(2).take(at), pa.array(tokens_in), pa.array(common_in), pa.array(log_in), pa.array(scores), rare, rare_n],
-                    names=["doc_id", "held_out", "n_tokens", "n_common", "log_common", "score", "rare", "rare_n"],
+                    [batch.column(0).take(at), batch.column(2).take(at), pa.array(tokens_in), pa.array(common_in), pa.array(log_in), pa.array(scores), *rare, *rare_codes],
+                    names=["doc_id", "held_out", "n_tokens", "n_common", "log_common", "score", "rare", "rare_n", "codes", "codes_n"],
                 )
 
-    schema = "doc_id long, held_out boolean, n_tokens long, n_common long, log_common double, score double, rare array<long>, rare_n array<int>"
+    schema = "doc_id long, held_out boolean, n_tokens long, n_common long, log_common double, score double, rare array<long>, rare_n array<int>, codes array<long>, codes_n array<int>"
     scored = cut(own.select("doc_id", "text", "held_out").mapInArrow(run, schema).withColumn("row_id", F.monotonically_increasing_id()), "model-scores")
-    rare = scored.select("row_id", F.explode(F.arrays_zip("rare", "rare_n")).alias("x")).select("row_id", F.col("x.rare").alias("key"), F.col("x.rare_n").alias("times"))
-    uncommon = words.where(F.col("n") < least).select("key", "n")
-    from_rare = (
-        rare.join(uncommon, "key")
-        .groupBy("row_id")
-        .agg(F.sum("times").alias("n_rare"), F.sum(F.col("times") * F.log10(F.col("n") + 1.0)).alias("log_rare"))
+
+    def listed(key: str, times: str) -> DataFrame:
+        one = scored.select("row_id", F.explode(F.arrays_zip(key, times)).alias("x"))
+        return one.select("row_id", F.col(f"x.{key}").alias("key"), F.col(f"x.{times}").alias("times"))
+
+    uncommon = words.where((F.col("n") < least) & (F.col("n") > 0)).select("key", "n")
+    of_words = listed("rare", "rare_n").join(uncommon, "key").select(
+        "row_id", F.col("times").alias("n_rare"), (F.col("times") * F.log10(F.col("n") + 1.0)).alias("log_rare"), F.lit(0.0).alias("log_codes")
+    )
+    of_codes = listed("codes", "codes_n").join(logs.where(F.col("seen") < least_seen).select("key", "log"), "key").select(
+        "row_id", F.lit(0).alias("n_rare"), F.lit(0.0).alias("log_rare"), (F.col("times") * F.col("log")).alias("log_codes")
     )
+    from_rare = of_words.unionByName(of_codes).groupBy("row_id").agg(*[F.sum(c).alias(c) for c in ("n_rare", "log_rare", "log_codes")])
     each = float(np.log10(tokens + types + 1.0))
     return (
-        scored.drop("rare", "rare_n")
+        scored.drop("rare", "rare_n", "codes", "codes_n")
         .join(from_rare, "row_id", "left")
         .select(
             "doc_id",
@@ -392,6 +464,6 @@ def score(
             (F.col("n_common") + F.coalesce("n_rare", F.lit(0))).cast("long").alias("n_known"),
             F.lit(int(tokens)).cast("long").alias("train_tokens"),
             (F.col("log_common") + F.coalesce("log_rare", F.lit(0.0)) - each * F.col("n_tokens")).alias("base_score"),
-            "score",
+            ((F.col("score") + F.coalesce("log_codes", F.lit(0.0))) / float(np.log(10))).alias("score"),
         )
     )

@@ -467,6 +467,17 @@ def test_a_pruned_model_keeps_the_most_frequent_nodes(spark, sf):
     assert held_out(5000) < held_out(1 << 20)
 
 
+def test_codes_beyond_the_frequent_ones_keep_their_exact_scores(docs):
+    """With four codes at every worker all others are joined, and scores are those of the whole model."""
+    data = small_docs()
+    train = [language_model.normalised(r[1]) for r in data if zlib.crc32(str(r[0]).encode()) % 7 != 2]
+    counts, texts = brute_ppm(train, language_model.ORDER), {r[0]: language_model.normalised(r[1]) for r in data}
+    found = language_model.score(docs, frequent_codes=4).collect()
+    assert len(found) == len(data)
+    for r in found:
+        assert r.score == pytest.approx(brute_log10(counts, texts[r.doc_id], language_model.ORDER), rel=1e-9)
+
+
 def test_language_model_predicts_held_out_text(spark, sf):
     """Held-out bytes cost far less than by chance: under 3.6 of 8 bits each."""
     table = spark.read.parquet(f"{sf}/documents.parquet").where("length(text) > 300")
