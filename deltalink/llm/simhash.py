@@ -195,11 +195,25 @@ def keep_one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
     return _staying(docs, near_classes(docs, id_col, text_col, **params), id_col)
 
 
-def shingle_set(text: str | None, shingle: int, seed: int = 42) -> np.ndarray:
-    """The distinct hashes, sorted, of the word shingles of a text; a text without words has the empty shingle."""
+def shingle_hashes(text: str | None, shingle: int, seed: int = 42) -> np.ndarray:
+    """The hashes, repeats included, of the word shingles of a text; a text without words has the empty shingle."""
     words = (text or "").encode().lower().split()
     n = max(1, len(words) - shingle + 1)
-    return np.unique(np.fromiter((xxhash.xxh64_intdigest(b" ".join(words[i : i + shingle]), seed) for i in range(n)), dtype="<u8", count=n))
+    return np.fromiter((xxhash.xxh64_intdigest(b" ".join(words[i : i + shingle]), seed) for i in range(n)), dtype="<u8", count=n)
+
+
+def fingerprint_of_hashes(hashes: np.ndarray) -> int:
+    """The SimHash of shingle hashes."""
+    ones = np.zeros(64, dtype=np.int64)
+    for at in range(0, len(hashes), _COUNT_CHUNK):
+        part = np.ascontiguousarray(hashes[at : at + _COUNT_CHUNK])
+        ones += np.unpackbits(part.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+    return int(np.packbits((2 * ones > len(hashes)).astype(np.uint8), bitorder="little").view("<u8")[0])
+
+
+def shingle_set(text: str | None, shingle: int, seed: int = 42) -> np.ndarray:
+    """The distinct hashes, sorted, of the word shingles of a text; a text without words has the empty shingle."""
+    return np.unique(shingle_hashes(text, shingle, seed))
 
 
 def candidate_keys(hashes: np.ndarray, threshold: float, bands: int, rows: int, few: int = 48) -> list[int]:
@@ -220,13 +234,15 @@ def candidate_keys(hashes: np.ndarray, threshold: float, bands: int, rows: int,
 
 
 def similar_classes(
-    docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 5, threshold: float = 0.8, bands: int = 24, rows: int = 4
+    docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 5, threshold: float = 0.8, bands: int = 24, rows: int = 4, radius: int = 2
 ) -> DataFrame:
     """One row per row of ``docs``: doc_id and component_id, the smallest doc_id reachable over pairs whose word
     shingles have an exact Jaccard similarity of ``threshold`` or more.
 
-    A similarity of 0.8 leaves SimHash distances that no tile rules out (2 to 11 bits were seen, unrelated texts
-    begin near 20), so candidates come from :func:`candidate_keys` and each is verified on the whole sets.
+    Candidates are the classes of SimHash fingerprints of the same shingles that :func:`links` connects within
+    ``radius`` bits. A similarity of 0.8 also leaves distances that no tile rules out (2 to 11 bits were seen,
+    unrelated texts begin near 20), so sets that share one of :func:`candidate_keys` are candidates beside them. An
+    exact check on the whole sets follows.
     Texts with equal sets are one set throughout. Nulls, repeats and blank texts are treated as in
     :func:`near_classes`: texts without words are copies of each other.
     """
@@ -236,17 +252,22 @@ def similar_classes(
         for batch in batches:
             for at in range(0, batch.num_rows, 1000):
                 part = batch.slice(at, 1000)
-                sets = [shingle_set(t.as_py(), shingle) for t in part.column(1)]
+                hashes = [shingle_hashes(t.as_py(), shingle) for t in part.column(1)]
+                fps = np.array([fingerprint_of_hashes(h) for h in hashes], dtype=np.uint64).view(np.int64)
+                sets = [np.unique(h) for h in hashes]
                 ids = np.array([xxhash.xxh64_intdigest(s.tobytes()) for s in sets], dtype=np.uint64).view(np.int64)
                 keys = [np.array(candidate_keys(s, threshold, bands, rows), dtype=np.uint64).view(np.int64) for s in sets]
                 lists = [pa.array([x.tolist() for x in keys], pa.list_(pa.int64())), pa.array([s.view(np.int64) for s in sets], pa.list_(pa.int64()))]
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(ids), *lists], names=["doc_id", "set_id", "keys", "item"])
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(ids), pa.array(fps), *lists], names=["doc_id", "set_id", "fp", "keys", "item"])
 
     own = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    own = cut(own.mapInArrow(run, "doc_id long, set_id long, keys array<long>, item array<long>"), "shingle-sets")
-    keyed = own.select("set_id", F.size("item").alias("n"), F.explode("keys").alias("bucket")).distinct()
+    own = cut(own.mapInArrow(run, "doc_id long, set_id long, fp long, keys array<long>, item array<long>"), "shingle-sets")
+    edges = cut(links(cut(own.select("fp").distinct(), "set-fingerprints"), radius), "fingerprint-links")
+    roots = star_forest(edges).select(F.col("u").alias("fp"), F.col("v").alias("root"))
+    near = own.select("set_id", "fp").distinct().join(roots, "fp", "left").select("set_id", F.xxhash64(F.lit("fingerprints"), F.coalesce("root", "fp")).alias("bucket"))
+    keyed = own.select("set_id", F.explode("keys").alias("bucket")).unionByName(near).distinct()
     shared = keyed.groupBy("bucket").agg(F.min("set_id").alias("lo"), F.max("set_id").alias("hi")).where("lo <> hi").select("bucket")
-    buckets = cut(keyed.join(shared, "bucket", "left_semi").select("bucket", "set_id", "n"), "set-buckets")
+    buckets = cut(keyed.join(shared, "bucket", "left_semi").select("bucket", "set_id"), "set-buckets")
     firsts = own.groupBy("set_id").agg(F.min(F.struct(F.col("doc_id").isNull().alias("last"), F.col("doc_id"))).alias("at"))
     needed = cut(firsts.join(buckets.select("set_id").distinct(), "set_id", "left_semi").select("set_id", "at.doc_id"), "needed-sets")
     met = own.select("set_id", "doc_id", "item").join(needed.withColumnRenamed("doc_id", "__id"), "set_id").where(F.col("doc_id").eqNullSafe(F.col("__id")))

@@ -5,7 +5,7 @@ from itertools import combinations
 
 from pyspark.sql import functions as F
 
-from deltalink.llm import line_dedup, queries, similar_sets
+from deltalink.llm import line_dedup, queries, similar_sets, simhash
 from deltalink.session import cut
 
 
@@ -159,3 +159,15 @@ def test_unrelated_sets_of_a_bucket_never_reach_the_exact_check(spark, monkeypat
     found = similar_sets.classes(cut(items.select(F.lit(1).cast("long").alias("bucket"), "set_id")), items, 0.8)
     assert sorted(map(tuple, found.collect())) == [(0, 0), (500, 0)]
     assert sum(seen) == 1
+
+
+def test_pipeline_stage_finds_candidates_by_fingerprints(spark):
+    """With bands that only equal sets share, texts whose fingerprints are near and whose sets are similar are still one class."""
+    rng = random.Random(3)
+    words = ["".join(rng.choice("abcdefgh") for _ in range(6)) for _ in range(600)]
+    data = [(0, " ".join(words)), (1, " ".join(words[:-1] + ["other"])), (2, " ".join(reversed(words)))]
+    table = spark.createDataFrame(data, "doc_id long, text string")
+    fps = [simhash.fingerprint_of(t, 5) for _, t in data]
+    assert 0 < (fps[0] ^ fps[1]).bit_count() <= 2
+    assert fps == [simhash.fingerprint_of_hashes(simhash.shingle_hashes(t, 5)) for _, t in data]
+    assert sorted(map(tuple, simhash.similar_classes(table, bands=2, rows=600).collect())) == [(0, 0), (1, 0), (2, 2)]
