@@ -171,3 +171,25 @@ def test_pipeline_stage_finds_candidates_by_fingerprints(spark):
     assert 0 < (fps[0] ^ fps[1]).bit_count() <= 2
     assert fps == [simhash.fingerprint_of_hashes(simhash.shingle_hashes(t, 5)) for _, t in data]
     assert sorted(map(tuple, simhash.similar_classes(table, bands=2, rows=600).collect())) == [(0, 0), (1, 0), (2, 2)]
+
+
+def test_near_copies_a_little_under_the_threshold_end_in_the_join(spark, monkeypatch):
+    """120 copies of one set, of which most pairs just miss the threshold: few pairs reach the exact check, and no link is lost."""
+    rng = random.Random(11)
+    base = [rng.getrandbits(63) for _ in range(150)]
+    sets = {}
+    for i in range(120):
+        gone = set(rng.sample(range(150), rng.choice([7, 12, 12, 13, 13])))
+        sets[i] = {e for k, e in enumerate(base) if k not in gone} | {rng.getrandbits(63) for _ in gone}
+    items = cut(spark.createDataFrame([(i, sorted(s)) for i, s in sets.items()], "set_id long, item array<long>"))
+    seen, similar = [], similar_sets.similar
+
+    def counted(pairs, *rest):
+        seen.append(pairs.count())
+        return similar(pairs, *rest)
+
+    monkeypatch.setattr(similar_sets, "similar", counted)
+    found = dict(map(tuple, similar_sets.classes(cut(items.select(F.lit(1).cast("long").alias("bucket"), "set_id")), items, 0.8).collect()))
+    want = components(sets)
+    assert len(set(want.values())) > 1 and {i: found.get(i, i) for i in sets} == want
+    assert sum(seen) < 1200, seen
