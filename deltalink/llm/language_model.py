@@ -8,6 +8,7 @@ every worker, those of all others are joined with the documents they occur in.
 
 from __future__ import annotations
 
+import ctypes
 from dataclasses import dataclass
 
 import numpy as np
@@ -20,8 +21,8 @@ from ..session import cut, discard, ship, shuffle_width
 ORDER = 5
 _END = 10  # a line feed: never inside normalised text
 _SYMBOLS = 252  # bytes without the six white-space ones, a space, the end
-_GROUP_BYTES = 1 << 21
-_MERGE_AT = 1 << 21
+_GROUP_BYTES = 1 << 20
+_MERGE_AT = 1 << 20
 _RANDOM = np.random.default_rng(20240229)
 _BYTE_VALUE = _RANDOM.integers(1, 1 << 63, 256, dtype=np.uint64)
 _BASE = np.uint64(0x9E3779B97F4A7C15)
@@ -29,6 +30,15 @@ _BASE_INVERSE = np.uint64(pow(0x9E3779B97F4A7C15, -1, 1 << 64))
 _powers: dict[str, np.ndarray] = {}
 
 
+def give_back() -> None:
+    """Return freed memory to the system: a worker stays for later tasks, and would keep what its largest one needed."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):  # a C library without it
+        pass
+
+
 def normalised(text: str | None) -> bytes:
     """A-Z in lower case, words joined by single spaces."""
     return b" ".join((text or "").encode().lower().split())
@@ -161,8 +171,11 @@ def _tallies(docs: DataFrame, text_col: str = "text") -> DataFrame:
                 texts = [t for _, t in group]
                 yield from rows(0, words.add(word_hashes(np.frombuffer(b"".join(t + b"\n" for t in texts), dtype=np.uint8))[0]))
                 yield from rows(1, grams.add(gram_codes(texts)[0]))
+            give_back()
         yield from rows(0, words.drain())
         yield from rows(1, grams.drain())
+        del words, grams
+        give_back()
 
     return docs.select(F.col(text_col).alias("text")).mapInArrow(run, "kind int, key long, n long")
 
@@ -346,6 +359,8 @@ def code_logs(grams: DataFrame) -> DataFrame:
             part = table.slice(at, 100_000)
             logs = pa.array(trie.log_probabilities(keys[at : at + 100_000]))
             yield from pa.table({"key": part.column("key"), "log": logs, "seen": part.column("seen")}).combine_chunks().to_batches()
+        del table, tables, keys, n, learned, longer, trie, part, logs
+        give_back()
 
     placed = grams.select("key", "n", "seen").repartition(shuffle_width(grams.sparkSession), F.expr("shiftrightunsigned(key, 8) & 65535L"))
     return placed.mapInArrow(run, "key long, log double, seen long")
@@ -412,6 +427,7 @@ def score(
 
     def run(batches):
         model = shared.value
+        give_back()
         for batch in batches:
             for group in _text_groups(batch.column(1)):
                 texts = [t for _, t in group]
@@ -437,6 +453,7 @@ def score(
                     [batch.column(0).take(at), batch.column(2).take(at), pa.array(tokens_in), pa.array(common_in), pa.array(log_in), pa.array(scores), *rare, *rare_codes],
                     names=["doc_id", "held_out", "n_tokens", "n_common", "log_common", "score", "rare", "rare_n", "codes", "codes_n"],
                 )
+            give_back()
 
     schema = "doc_id long, held_out boolean, n_tokens long, n_common long, log_common double, score double, rare array<long>, rare_n array<int>, codes array<long>, codes_n array<int>"
     scored = cut(own.select("doc_id", "text", "held_out").mapInArrow(run, schema).withColumn("row_id", F.monotonically_increasing_id()), "model-scores")
